@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import exact_dup, merkle, mixing, pii, url_rules
+from . import exact_dup, merkle, mixing, near_dup, packing, pii, url_rules
 from ._common import table
 
 
@@ -16,6 +16,10 @@ def op2_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.report(table(spark, sf_dir, "documents"))
 
 
+def op3_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dup.groups(table(spark, sf_dir, "documents"), percent=85)
+
+
 def op4_url_verdicts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_rules.judge(table(spark, sf_dir, "pages"))
 
@@ -24,11 +28,23 @@ def op5_exact_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dup.classes(table(spark, sf_dir, "documents"))
 
 
+def op6_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.packed(table(spark, sf_dir, "documents"))
+
+
 def op8_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return merkle.edited_pairs(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_mix_sources, op2_personal_data, op4_url_verdicts, op5_exact_duplicates, op8_fingerprints)}
+QUERIES = {f.__name__: f for f in (
+        op1_mix_sources,
+        op2_personal_data,
+        op3_near_duplicates,
+        op4_url_verdicts,
+        op5_exact_duplicates,
+        op6_pack_sequences,
+        op8_fingerprints,
+    )}
 
 ORACLES = {
     "op1_mix_sources": r"""
