@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import exact_dup, merkle, mixing, near_dup, packing, pii, url_rules
+from . import exact_dup, language, licenses, merkle, mixing, near_dup, packing, pii, toxicity, url_rules
 from ._common import table
 
 
@@ -32,10 +33,25 @@ def op6_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.packed(table(spark, sf_dir, "documents"))
 
 
+def op7_languages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language.predict(table(spark, sf_dir, "documents"))
+
+
 def op8_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return merkle.edited_pairs(table(spark, sf_dir, "documents"))
 
 
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op10_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """documents have no path: a tree of sources and id ranges of 64 stands in, where short texts are licence files."""
+    docs = table(spark, sf_dir, "documents")
+    path = F.concat_ws("/", F.coalesce("source", F.lit("none")), F.floor(F.col("doc_id") / 64).cast("string"), F.concat(F.col("doc_id").cast("string"), F.lit(".txt")))
+    return licenses.scan(docs.select("doc_id", path.alias("path"), "text"), F.length("text") <= 600)
+
+
 QUERIES = {f.__name__: f for f in (
         op1_mix_sources,
         op2_personal_data,
@@ -43,7 +59,10 @@ QUERIES = {f.__name__: f for f in (
         op4_url_verdicts,
         op5_exact_duplicates,
         op6_pack_sequences,
+        op7_languages,
         op8_fingerprints,
+        op9_toxicity,
+        op10_licences,
     )}
 
 ORACLES = {
