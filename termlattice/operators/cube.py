@@ -139,10 +139,11 @@ def lattice_levels(vtab: DataFrame, levels: Sequence[int], direction: str = "bot
     return out
 
 
-def rollup(vtab: DataFrame, dims: Sequence[str], n: int, measure: str = "min_sum", every: bool = False) -> DataFrame:
+def rollup(vtab: DataFrame, dims: Sequence[str], level: int, measure: str = "min_sum", every: bool = False) -> DataFrame:
     """(dims, combo, level, score, n_docs, grouping_level): cells by document attributes and their subtotals; every: all combinations of dims."""
-    rows = _enumerated(vtab, n, dims, None, None)
+    rows = _enumerated(vtab, level, dims, None, None)
     score = F.sum("low") if measure == "min_sum" else F.count(F.lit(1))
-    grouped = (rows.cube if every else rows.rollup)(*dims, "combo")
+    chosen = [c for n in range(len(dims), -1, -1) for c in combinations(dims, n)] if every else [tuple(dims[:n]) for n in range(len(dims), -1, -1)]
+    grouped = rows.groupingSets([[F.col(c) for c in (*some, "combo")] for some in chosen], *[F.col(c) for c in (*dims, "combo")])
     flags = F.grouping_id(*dims, "combo")
-    return grouped.agg(score.cast("double").alias("score"), F.count(F.lit(1)).alias("n_docs"), flags.alias("_g")).filter("combo is not null").select(*dims, "combo", F.lit(n).alias("level"), "score", "n_docs", (F.col("_g") / 2).cast("long").alias("grouping_level"))
+    return grouped.agg(score.cast("double").alias("score"), F.count(F.lit(1)).alias("n_docs"), flags.alias("_g")).select(*dims, "combo", F.lit(level).alias("level"), "score", "n_docs", (F.col("_g") / 2).cast("long").alias("grouping_level"))

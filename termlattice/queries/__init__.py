@@ -1 +1,6 @@
-QUERIES, ORACLES = {}, {}
+"""The registered queries and their SQL, one module for each family."""
+
+from . import core
+
+QUERIES = dict(core.QUERIES)
+ORACLES = dict(core.ORACLES)
