@@ -6,9 +6,10 @@
 2. In every band bucket all nodes are paired with one hub, so pairs grow linearly with the bucket.
 3. Pairs whose collision-corrected register estimate is more than 5 standard errors below the threshold are
    dropped; the rest is verified on the full sets.
-4. Components by contraction. Buckets that still hold several components are gone through completely, in blocks of
-   bounded size, for pairs between different components: so no link that a bucket proposes is lost, while pairs inside
-   a component are never listed. Those are verified too, and components are final.
+4. Components by contraction. Buckets that still hold several components are gone through completely, in tiles of
+   bounded size: members that look like one of another component are compared on their full sets there, by matrix
+   products, and of the links found those that join components are kept. So no link that a bucket proposes is lost, and
+   no list of pairs grows with the square of a group.
 
 Edge cases: null or wordless texts have no shingle and link with nothing; fewer than five words make one shingle;
 sets of fewer than six shingles can only link when equal. A group without any doc_id has a null component_id, and rows
@@ -152,40 +153,105 @@ def _verified(percent: int):
     return run
 
 
-def _across(least: float):
-    """Rows sorted by (key, tile): pairs between different components of one tile that look alike."""
+def _tiles(batches: Iterator[pa.RecordBatch], names: tuple[str, ...], binary: str) -> Iterator[dict]:
+    """Rows sorted by (key, tile) as one dict of arrays for each tile; binary is a list of bytes."""
+    held: dict | None = None
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        rows = {k: batch.column(k).to_numpy() for k in names}
+        rows[binary] = np.array(batch.column(binary).to_pylist() + [None], dtype=object)[:-1]
+        if held is not None:
+            rows = {k: np.concatenate([held[k], rows[k]]) for k in rows}
+        ends = np.flatnonzero((rows["key"][1:] != rows["key"][:-1]) | (rows["tile"][1:] != rows["tile"][:-1])) + 1
+        bounds = [0, *ends.tolist()]
+        for s, e in zip(bounds, bounds[1:], strict=False):
+            yield {k: v[s:e] for k, v in rows.items()}
+        held = {k: v[bounds[-1] :] for k, v in rows.items()}
+    if held is not None:
+        yield held
+
 
-    def pairs(rows: dict[str, np.ndarray]) -> pa.RecordBatch:
+def _promising(least: float):
+    """Members of a tile that look like a member of another component with which they haven't been compared."""
+
+    def keep(rows: dict) -> np.ndarray:
         left, right = np.flatnonzero(rows["side"] <= 1), np.flatnonzero(rows["side"] >= 1)
-        a, b = [], []
+        regs, n, comp, id_, hub = np.frombuffer(b"".join(rows["regs"]), np.uint16).reshape(-1, REGISTERS), rows["n"], rows["comp"], rows["id"], rows["hub"]
+        hit = np.zeros(len(n), bool)
         for start in range(0, len(left), 64):
-            i, j = np.meshgrid(left[start : start + 64], right, indexing="ij")
-            i, j = i.ravel(), j.ravel()
-            fresh = rows["comp"][i] != rows["comp"][j]
-            i, j = i[fresh], j[fresh]
+            some = left[start : start + 64]
+            i, j = (x.ravel() for x in np.meshgrid(some, right, indexing="ij"))
+            open_ = (comp[i] != comp[j]) & (id_[i] != hub[i]) & (id_[j] != hub[j])
+            i, j = i[open_], j[open_]
             for s in range(0, len(i), 65536):
                 p, q = i[s : s + 65536], j[s : s + 65536]
-                ok = _likely(rows["regs"][p], rows["regs"][q], rows["n"][p], rows["n"][q], least)
-                a.append(rows["id"][p[ok]])
-                b.append(rows["id"][q[ok]])
-        a, b = (np.concatenate(x) if x else np.empty(0, np.int64) for x in (a, b))
-        return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
+                ok = _likely(regs[p], regs[q], n[p], n[q], least)
+                hit[p[ok]] = True
+                hit[q[ok]] = True
+        return hit
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[str, np.ndarray] | None = None
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            rows = {k: batch.column(k).to_numpy() for k in ("key", "tile", "side", "id", "comp", "n")} | {"regs": _register_rows(batch.column("regs"))}
-            if held is not None:
-                rows = {k: np.concatenate([held[k], rows[k]]) for k in rows}
-            ends = np.flatnonzero((rows["key"][1:] != rows["key"][:-1]) | (rows["tile"][1:] != rows["tile"][:-1])) + 1
-            bounds = [0, *ends.tolist()]
-            for s, e in zip(bounds, bounds[1:], strict=False):
-                yield pairs({k: v[s:e] for k, v in rows.items()})
-            held = {k: v[bounds[-1] :] for k, v in rows.items()}
-        if held is not None:
-            yield pairs(held)
+        names = ("key", "tile", "side", "id", "comp", "n", "hub")
+        for rows in _tiles(batches, names, "regs"):
+            hit = keep(rows)
+            if hit.any():
+                yield pa.RecordBatch.from_arrays([pa.array(rows[k][hit]) for k in names[:5]], list(names[:5]))
+
+    return run
+
+
+def exact_links(sets: list[np.ndarray], comp: np.ndarray, left: np.ndarray, right: np.ndarray, percent: int, step: int = 128) -> list[tuple[int, int]]:
+    """Links between different components that join them: all pairs of left and right are compared on their full sets, by
+    products of 0/1 matrices over shared shingles; pairs whose components are joined meanwhile are left out."""
+    sizes = np.array([len(s) for s in sets], np.int64)
+    owner = np.repeat(np.arange(len(sets)), sizes)
+    _, ids, often = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    shared = often[ids] > 1
+    ids, owner = ids[shared], owner[shared]
+    ends = np.searchsorted(owner, np.arange(len(sets) + 1))
+    comp, out = comp.copy(), []
+    for start in range(0, len(left), step):
+        some = left[start : start + step]
+        others = right[np.isin(comp[right], np.unique(comp[some]), invert=True)] if len(np.unique(comp[some])) == 1 else right
+        if not len(others):
+            continue
+        mine = [ids[ends[i] : ends[i + 1]] for i in some]
+        columns = np.unique(np.concatenate(mine))
+        common = np.zeros((len(some), len(others)), np.float32)
+        theirs = [ids[ends[j] : ends[j + 1]] for j in others]
+        rows_a, rows_b = np.repeat(np.arange(len(some)), [len(x) for x in mine]), np.repeat(np.arange(len(others)), [len(x) for x in theirs])
+        flat_a, flat_b = np.concatenate(mine), np.concatenate(theirs)
+        for c in range(0, len(columns), 2048):
+            part = columns[c : c + 2048]
+            a, b = np.zeros((len(some), len(part)), np.float32), np.zeros((len(others), len(part)), np.float32)
+            for matrix, rows, flat in ((a, rows_a, flat_a), (b, rows_b, flat_b)):
+                at = np.minimum(np.searchsorted(part, flat), len(part) - 1)
+                inside = part[at] == flat
+                matrix[rows[inside], at[inside]] = 1
+            common += a @ b.T
+        met = common.astype(np.int64)
+        linked = 100 * met >= percent * (sizes[some][:, None] + sizes[others][None, :] - met)
+        linked &= comp[some][:, None] != comp[others][None, :]
+        for x, y in zip(*np.nonzero(linked), strict=True):
+            i, j = some[x], others[y]
+            if comp[i] != comp[j]:
+                out.append((int(i), int(j)))
+                comp[comp == comp[j]] = comp[i]
+    return out
+
+
+def _linked(percent: int):
+    """Rows sorted by (key, tile) with full sets: links (a, b) that join components."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows in _tiles(batches, ("key", "tile", "side", "id", "comp"), "members"):
+            left, right = np.flatnonzero(rows["side"] <= 1), np.flatnonzero(rows["side"] >= 1)
+            if len(left) and len(right):
+                found = exact_links([np.frombuffer(m, np.uint64) for m in rows["members"]], rows["comp"], left, right, percent)
+                if found:
+                    a, b = (rows["id"][list(x)] for x in zip(*found, strict=True))
+                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
 
     return run
 
@@ -210,20 +276,12 @@ def components(edges: DataFrame) -> DataFrame:
             return labels
 
 
-class _Links:
-    """Verifies pairs (a, b) of nodes on full sets, which are made from the texts of those nodes only."""
-
-    def __init__(self, docs: DataFrame, nodes: DataFrame, words: int, percent: int):
-        self.docs, self.nodes, self.words, self.percent = docs, nodes, words, percent
-
-    def verify(self, pairs: DataFrame) -> DataFrame:
-        ids = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
-        wanted = shelve(self.nodes.join(ids, "id", "left_semi").select("id", "digest", "first_doc"), "near-wanted")
-        texts = self.docs.select("doc_id", "text").join(wanted.select(F.col("first_doc").alias("_d")), F.col("doc_id").eqNullSafe(F.col("_d")), "left_semi").select("text")
-        sets = texts.mapInArrow(_sets(self.words), "digest binary, members binary").dropDuplicates(["digest"])
-        sets = shelve(sets.join(wanted, "digest").select("id", "members"), "near-sets")
-        rows = pairs.join(sets.select(F.col("id").alias("a"), F.col("members").alias("x")), "a").join(sets.select(F.col("id").alias("b"), F.col("members").alias("y")), "b").select("a", "b", "x", "y")
-        return shelve(rows.mapInArrow(_verified(self.percent), "a long, b long"), "near-links")
+def _sets_of(ids: DataFrame, docs: DataFrame, nodes: DataFrame, words: int) -> DataFrame:
+    """(id, members): full sets of the nodes in ids(id), made again from the texts of these nodes only."""
+    wanted = shelve(nodes.join(ids.distinct(), "id", "left_semi").select("id", "digest", "first_doc"), "near-wanted")
+    texts = docs.select("doc_id", "text").join(wanted.select(F.col("first_doc").alias("_d")), F.col("doc_id").eqNullSafe(F.col("_d")), "left_semi").select("text")
+    sets = texts.mapInArrow(_sets(words), "digest binary, members binary").dropDuplicates(["digest"])
+    return shelve(sets.join(wanted, "digest").select("id", "members"), "near-sets")
 
 
 def groups(docs: DataFrame, percent: int = 80, words: int = WORDS) -> DataFrame:
@@ -239,27 +297,29 @@ def groups(docs: DataFrame, percent: int = 80, words: int = WORDS) -> DataFrame:
     sig = nodes.filter("regs is not null").select("id", "n", "regs")
     left, right = sig.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("regs").alias("ra")), sig.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("regs").alias("rb"))
     likely = pairs.join(left, "a").join(right, "b").select("a", "b", "na", "nb", "ra", "rb").mapInArrow(_estimated(least), "a long, b long")
-    check = _Links(docs, nodes, words, percent)
-    links = check.verify(shelve(likely, "near-likely"))
+    likely = shelve(likely, "near-likely")
+    sets = _sets_of(likely.select(F.col("a").alias("id")).unionByName(likely.select(F.col("b").alias("id"))), docs, nodes, words)
+    both = likely.join(sets.select(F.col("id").alias("a"), F.col("members").alias("x")), "a").join(sets.select(F.col("id").alias("b"), F.col("members").alias("y")), "b")
+    links = shelve(both.select("a", "b", "x", "y").mapInArrow(_verified(percent), "a long, b long"), "near-links")
     labels = components(links)
 
     # buckets of three or more that still hold several components: their pairs with the hub are done, the others not
     known = sig.select("id").join(labels, "id", "left").select("id", F.coalesce("comp", "id").alias("comp"))
     known = shelve(known, "near-known")
     member = bands.join(known, "id")
-    mixed = member.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.min("comp").alias("low"), F.max("comp").alias("high")).filter("m > 2 and low <> high").select("key", F.ceil(F.col("m") / BLOCK).cast("int").alias("g"))
-    inside = shelve(member.join(mixed, "key").select("key", "id", "comp", "g"), "near-mixed")
+    mixed = member.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.min("comp").alias("low"), F.max("comp").alias("high"), F.min("id").alias("hub")).filter("m > 2 and low <> high").select("key", "hub", F.ceil(F.col("m") / BLOCK).cast("int").alias("g"))
+    inside = shelve(member.join(mixed, "key").select("key", "id", "comp", "hub", "g"), "near-mixed")
     # a bucket in g blocks: a member goes to the g tiles of its block; side: 0 left, 2 right, 1 both
     block = F.pmod(F.xxhash64("id"), F.col("g")).cast("int")
     tiled = inside.withColumn("i", block).withColumn("j", F.explode(F.sequence(F.lit(0), F.col("g") - 1)))
-    tiled = tiled.select("key", "id", "comp", (F.least("i", "j") * F.col("g") + F.greatest("i", "j")).alias("tile"), F.when(F.col("i") == F.col("j"), 1).when(F.col("i") < F.col("j"), 0).otherwise(2).alias("side"))
-    tiled = tiled.join(sig, "id").repartition("key", "tile").sortWithinPartitions("key", "tile")
-    more = tiled.select("key", "tile", "side", "id", "comp", "n", "regs").mapInArrow(_across(least), "a long, b long").distinct()
-    more = shelve(more.join(pairs, ["a", "b"], "left_anti"), "near-more")
-    if not more.isEmpty():
-        more_links = check.verify(more)
-        if not more_links.isEmpty():
-            labels = components(shelve(links.unionByName(more_links), "near-all-links"))
+    tiled = tiled.select("key", "id", "comp", "hub", (F.least("i", "j") * F.col("g") + F.greatest("i", "j")).alias("tile"), F.when(F.col("i") == F.col("j"), 1).when(F.col("i") < F.col("j"), 0).otherwise(2).alias("side"))
+    tiled = tiled.join(sig, "id").repartition("key", "tile").sortWithinPartitions("key", "tile").select("key", "tile", "side", "id", "comp", "n", "hub", "regs")
+    open_ = shelve(tiled.mapInArrow(_promising(least), "key long, tile int, side int, id long, comp long"), "near-open")
+    if not open_.isEmpty():
+        full = open_.join(_sets_of(open_.select("id"), docs, nodes, words), "id").repartition("key", "tile").sortWithinPartitions("key", "tile").select("key", "tile", "side", "id", "comp", "members")
+        more = shelve(full.mapInArrow(_linked(percent), "a long, b long").distinct(), "near-more")
+        if not more.isEmpty():
+            labels = components(shelve(links.unionByName(more), "near-all-links"))
 
     joined = nodes.select("id", "digest", "first_doc", "copies").join(labels, "id", "left")
     smallest_doc = joined.filter("comp is not null").groupBy("comp").agg(F.min("first_doc").alias("least_doc"))
