@@ -5,7 +5,7 @@ take endings), and on a few shares of characters. Later links also get the log o
 training, so that they learn from predictions as they will see them. The models are fitted on the driver on a bounded sample of
 labelled rows (SAMPLE rows in hash order, TRAIN_CHARS characters of each); prediction reads whole texts.
 
-A link keeps the FEATURES features that differ most between its classes. A document is rejected when the last link's
+Words are numbered by hash (BUCKETS), so that memory is bounded; a link keeps the FEATURES that differ most between its classes. A document is rejected when the last link's
 probability reaches its threshold, the best F1 out of fold but at least 0.5.
 
 Edge cases: null is the empty text; without labels, or with one class only, a link gives the rate of its class (0
@@ -14,11 +14,11 @@ without labels) and nothing is rejected for lack of evidence; repeated rows get
 
 from __future__ import annotations
 
-from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -26,53 +26,55 @@ from ._common import shelve
 
 CHAIN = ("low_quality", "toxic")
 SAMPLE, TRAIN_CHARS, FEATURES, FOLDS = 6000, 20000, 2000, 4
-BEGINNINGS = (4, 5, 6)
+BEGINNINGS, BUCKETS = (4, 5, 6), 2**20
 _EDGE = b".,;:!?\"'()[]{}<>|*%$&#-_/\\`~+="
 
 
-def features(text: str | None) -> tuple[set[bytes], np.ndarray]:
-    """Words in lower case and beginnings of words; shares of capitals, signs, digits and repeated lines, and log of the length."""
+def features(text: str | None) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct numbers (below BUCKETS) of words in lower case and beginnings of words; shares of capitals, signs, digits and
+    repeated lines, and log of the length."""
     text = text or ""
     raw = text.encode("utf-8", "surrogatepass")
     words = {w.strip(_EDGE) for w in set(text.lower().encode("utf-8", "surrogatepass").split())}
     words.discard(b"")
+    out = set(words)
+    for k in BEGINNINGS:
+        out.update(w[:k] + b"*" for w in words if len(w) >= k)
+    numbers = np.unique(np.fromiter(map(xxhash.xxh32_intdigest, out), np.int64, len(out)) % BUCKETS)
     n = max(1, len(text))
     codes = np.bincount(np.frombuffer(raw, np.uint8), minlength=256)
     lines = [x for x in text.split("\n") if x]
     dense = np.array(
         [codes[65:91].sum() / n, (codes[33:48].sum() + codes[58:65].sum() + codes[91:97].sum() + codes[123:127].sum()) / n, codes[48:58].sum() / n, 1 - len(set(lines)) / max(1, len(lines)), np.log1p(n) / 10]
     )
-    return words, dense
+    return numbers.astype(np.int32), dense
 
 
-def expand(words: set[bytes]) -> set[bytes]:
-    out = set(words)
-    for k in BEGINNINGS:
-        out.update(w[:k] + b"*" for w in words if len(w) >= k)
-    return out
+def _flat(sets: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Row and feature of every entry."""
+    rows = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
+    return rows, np.concatenate(sets) if sets else np.empty(0, np.int32)
 
 
 class Linear:
     """Logistic regression on chosen sparse features and standardised dense ones."""
 
-    def __init__(self, sets: list[set[bytes]], dense: np.ndarray, y: np.ndarray):
+    def __init__(self, sets: list[np.ndarray], dense: np.ndarray, y: np.ndarray):
         self.rate = float(y.mean()) if len(y) else 0.0
-        self.index: dict[bytes, int] = {}
+        self.index: np.ndarray | None = None
         if not 0 < self.rate < 1:
             return
-        inside, every = Counter(), Counter()
-        for s, t in zip(sets, y, strict=True):
-            every.update(s)
-            if t:
-                inside.update(s)
-        names = [f for f, n in every.items() if n >= 4]
-        k, n = np.array([inside[f] for f in names], float), np.array([every[f] for f in names], float)
+        rows, cols = _flat(sets)
+        n, k = np.bincount(cols, minlength=BUCKETS).astype(float), np.bincount(cols, weights=y[rows], minlength=BUCKETS)
+        seen = np.flatnonzero(n >= 4)
+        n, k = n[seen], k[seen]
         expected = n * self.rate
         gain = k * np.log(np.maximum(k, 0.5) / expected) + (n - k) * np.log(np.maximum(n - k, 0.5) / (n - expected))
-        best = sorted(range(len(names)), key=lambda i: (-gain[i], names[i]))[:FEATURES]
-        self.index = {names[i]: j for j, i in enumerate(best)}
+        best = seen[np.lexsort((seen, -gain))[:FEATURES]]
+        self.index = np.full(BUCKETS, -1, np.int32)
+        self.index[best] = np.arange(len(best))
         self.mean, self.scale = dense.mean(axis=0), dense.std(axis=0) + 1e-9
-        rows, cols = self._sparse(sets)
+        rows, cols = self._sparse(rows, cols)
         z = (dense - self.mean) / self.scale
         w, v, b = np.zeros(len(best)), np.zeros(z.shape[1]), float(np.log(self.rate / (1 - self.rate)))
         # gradients scaled by their running size; a penalty keeps rare features small
@@ -86,19 +88,18 @@ class Linear:
             w, v, b = w - 0.3 * gw / np.sqrt(g2 + 1e-12), v - 0.2 * gv / np.sqrt(h2 + 1e-12), b - 0.2 * gb / np.sqrt(c2 + 1e-12)
         self.w, self.v, self.b = w, v, b
 
-    def _sparse(self, sets: list[set[bytes]]) -> tuple[np.ndarray, np.ndarray]:
-        get = self.index.get
-        hits = [[j for j in map(get, s) if j is not None] for s in sets]
-        return np.repeat(np.arange(len(sets)), [len(h) for h in hits]), np.array([j for h in hits for j in h], np.int64)
+    def _sparse(self, rows: np.ndarray, cols: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        at = self.index[cols]
+        return rows[at >= 0], at[at >= 0]
 
     @staticmethod
     def _sum(rows: np.ndarray, cols: np.ndarray, w: np.ndarray, n: int) -> np.ndarray:
         return np.bincount(rows, weights=w[cols], minlength=n) if len(rows) else np.zeros(n)
 
-    def odds(self, sets: list[set[bytes]], dense: np.ndarray) -> np.ndarray:
-        if not self.index:
+    def odds(self, sets: list[np.ndarray], dense: np.ndarray) -> np.ndarray:
+        if self.index is None:
             return np.full(len(sets), np.log(max(self.rate, 1e-6) / max(1 - self.rate, 1e-6)))
-        rows, cols = self._sparse(sets)
+        rows, cols = self._sparse(*_flat(sets))
         return np.clip(self._sum(rows, cols, self.w, len(sets)) + ((dense - self.mean) / self.scale) @ self.v + self.b, -30, 30)
 
 
@@ -107,7 +108,7 @@ class Chain:
 
     def __init__(self, texts: list[str], targets: dict[str, np.ndarray]):
         parts = [features(t) for t in texts]
-        sets, dense = [expand(w) for w, _ in parts], np.array([d for _, d in parts]).reshape(len(parts), 5)
+        sets, dense = [w for w, _ in parts], np.array([d for _, d in parts]).reshape(len(parts), 5)
         fold = np.arange(len(texts)) % FOLDS
         self.models, self.threshold = [], 1.1
         for name in CHAIN:
@@ -119,18 +120,17 @@ class Chain:
                 apart[test] = model.odds([sets[i] for i in test], dense[test])
             self.models.append(Linear(sets, dense, y))
             dense = np.column_stack([dense, apart])
-            if name == CHAIN[-1] and self.models[-1].index:
+            if name == CHAIN[-1] and self.models[-1].index is not None:
                 p = 1 / (1 + np.exp(-apart))
                 steps = np.arange(0.5, 0.96, 0.05)
                 f1 = [2 * (y * (p >= t)).sum() / max(1.0, y.sum() + (p >= t).sum()) for t in steps]
                 self.threshold, self.f1 = float(steps[int(np.argmax(f1))]), float(max(f1))
-        self.used = {f for m in self.models for f in m.index}
 
     def odds(self, texts: list[str | None]) -> np.ndarray:
         sets, dense = [], []
         for t in texts:
             words, d = features(t)
-            sets.append(expand(words) & self.used)
+            sets.append(words)
             dense.append(d)
         dense = np.array(dense).reshape(len(texts), 5)
         out = []
