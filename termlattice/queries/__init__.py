@@ -1,6 +1,8 @@
 """The registered queries and their SQL, one module for each family."""
 
-from . import core
+from . import core, functions, relational, streams
 
-QUERIES = dict(core.QUERIES)
-ORACLES = dict(core.ORACLES)
+QUERIES, ORACLES = {}, {}
+for _family in (core, relational, functions, streams):
+    QUERIES |= _family.QUERIES
+    ORACLES |= _family.ORACLES
