@@ -16,8 +16,9 @@ from pyspark.sql import functions as F
 
 from ._common import shelve, whole
 
-#: Chunks of 512 to 4096 characters, which end after a word whose last two letters are a vowel and one of a to h.
-CUTS = r"(?s).{512,4094}?(?:[aeiouéèä][a-h][.,;:!?]?\s|\z)|.{1,4096}"
+#: Chunks of 512 to 4096 characters, which end after a word whose last two characters are a vowel or even digit and one of
+#: a to h or 0 to 3, or after an ideographic stop; text without any of these is cut at 4096.
+CUTS = r"(?s).{512,4094}?(?:[aeiouéèä02468][a-h0-3][.,;:!?]?\s|[。！？]|\z)|.{1,4096}"
 
 
 def recipe(text: Column) -> Column:

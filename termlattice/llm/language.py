@@ -82,7 +82,7 @@ class Parser:
         self.languages = sorted(references)
         letters = Counter()
         for text in references.values():
-            letters.update(c for c in folded[_codes(text)].tolist() if c)
+            letters.update(c for c in folded[np.minimum(_codes(text), 0xFFFF)].tolist() if c)
         rank = {c: i + 1 for i, (c, _) in enumerate(sorted(letters.items(), key=lambda x: (-x[1], x[0]))[: SYMBOLS - 2])}
         other = len(rank) + 1  # letters not among the most frequent
         self.width = other + 1
@@ -95,15 +95,17 @@ class Parser:
         self.offsets, self.lengths, tables, base = [], [], [], 1
         for language in self.languages:
             states = automaton(self.symbols(references[language])[0].tolist())
-            table = np.zeros((len(states), self.width), np.int64)
+            table = np.zeros((len(states) + 1, self.width), np.int64)
             for i, row in enumerate(states):
                 for s, to in row.items():
                     table[i, s] = to + base
-            restart = np.where(table[0] > 0, table[0], base)
-            tables.append(np.where(table > 0, table, -restart))  # below zero: the phrase ends, and where the next goes on
-            self.offsets.append(base)
+            # the last state stands between phrases: before the first, and after a symbol that the reference lacks
+            between = base + len(states)
+            restart = np.where(table[0] > 0, table[0], between)
+            tables.append(np.where(table > 0, table, -restart))  # below zero: a phrase begins here, and where it goes on
+            self.offsets.append(between)
             self.lengths.append(max(2, sum(1 for _ in self.symbols(references[language])[0])))
-            base += len(states)
+            base += len(states) + 1
         self.table = np.concatenate([np.zeros((1, self.width), np.int64), *tables]).astype(np.int32).ravel() if tables else np.zeros(0, np.int32)
 
     def symbols(self, text: str) -> tuple[np.ndarray, np.ndarray]:
@@ -131,7 +133,7 @@ class Parser:
         owner, begin, size = owner[order], begin[order], size[order]
         m = len(self.languages)
         state = np.repeat(np.array(self.offsets, np.int64)[:, None], len(owner), axis=1)
-        phrases = np.ones((m, len(owner)), np.int64)
+        phrases = np.zeros((m, len(owner)), np.int64)
         active = np.searchsorted(-size, -np.arange(size[0] if len(size) else 0), side="left")  # lanes longer than t
         for t in range(len(active)):
             k = active[t]

@@ -2,7 +2,8 @@
 
 1. Each distinct shingle set is one node (sets by a 128-bit digest), with 125 registers: of the smallest hash in its
    bucket, the leading zeros (6 bits) and the 10 bits that follow. Empty buckets borrow from a fixed random order for
-   banding only. 25 bands of 5 registers propose candidates; a pair at 0.85 is missed with chance 4e-7.
+   banding only. 25 bands of 5 registers propose candidates; a pair at 0.85 is missed with chance 4e-7,
+   one at 0.8 with chance 5e-5.
 2. In every band bucket all nodes are paired with one hub, so pairs grow linearly with the bucket.
 3. Pairs whose collision-corrected register estimate is more than 5 standard errors below the threshold are
    dropped; the rest is verified on the full sets.

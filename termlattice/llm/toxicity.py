@@ -1,12 +1,13 @@
 """Toxicity by a classifier chain: low quality first, then toxic, each a linear model.
 
-Each link of the chain is a logistic regression on the words of a document, on the beginnings of its words (insults
-take endings), and on a few shares of characters. Later links also get the log odds of the earlier ones, out of fold in
-training, so that they learn from predictions as they will see them. The models are fitted on the driver on a bounded sample of
-labelled rows (SAMPLE rows in hash order, TRAIN_CHARS characters of each); prediction reads whole texts.
+Each link of the chain is a logistic regression on the words of a document and the beginnings of its words (insults take
+endings); the first one also on a few shares of characters, later ones on the probabilities of all earlier links, out of
+fold in training, so that they learn from predictions as they will see them. The models are fitted on the driver on a
+bounded sample of labelled rows (SAMPLE rows in hash order, TRAIN_CHARS characters of each); prediction reads whole texts.
 
-Words are numbered by hash (BUCKETS), so that memory is bounded; a link keeps the FEATURES that differ most between its classes. A document is rejected when the last link's
-probability reaches its threshold, the best F1 out of fold but at least 0.5.
+Words are numbered by hash (BUCKETS), so that memory is bounded; a link keeps the FEATURES that differ most between its
+classes. A document is rejected when the last link's probability reaches its threshold, the best F1 out of fold but at
+least 0.3.
 
 Edge cases: null is the empty text; without labels, or with one class only, a link gives the rate of its class (0
 without labels) and nothing is rejected for lack of evidence; repeated rows get the same probabilities.
@@ -25,7 +26,7 @@ from pyspark.sql import functions as F
 from ._common import shelve
 
 CHAIN = ("low_quality", "toxic")
-SAMPLE, TRAIN_CHARS, FEATURES, FOLDS = 6000, 20000, 2000, 4
+SAMPLE, TRAIN_CHARS, FEATURES, FOLDS = 6000, 20000, 800, 4
 BEGINNINGS, BUCKETS = (4, 5, 6), 2**20
 _EDGE = b".,;:!?\"'()[]{}<>|*%$&#-_/\\`~+="
 
@@ -73,17 +74,17 @@ class Linear:
         best = seen[np.lexsort((seen, -gain))[:FEATURES]]
         self.index = np.full(BUCKETS, -1, np.int32)
         self.index[best] = np.arange(len(best))
-        self.mean, self.scale = dense.mean(axis=0), dense.std(axis=0) + 1e-9
+        self.mean, self.scale = dense.mean(axis=0), np.maximum(dense.std(axis=0), 0.01)
         rows, cols = self._sparse(rows, cols)
-        z = (dense - self.mean) / self.scale
+        z = self._standard(dense)
         w, v, b = np.zeros(len(best)), np.zeros(z.shape[1]), float(np.log(self.rate / (1 - self.rate)))
         # gradients scaled by their running size; a penalty keeps rare features small
         g2, h2, c2 = np.zeros_like(w), np.zeros_like(v), 0.0
-        for _ in range(120):
+        for _ in range(200):
             p = 1 / (1 + np.exp(-np.clip(self._sum(rows, cols, w, len(y)) + z @ v + b, -30, 30)))
             d = (p - y) / len(y)
-            gw = np.bincount(cols, weights=d[rows], minlength=len(w)) + 2e-4 * w
-            gv, gb = z.T @ d + 1e-4 * v, d.sum()
+            gw = np.bincount(cols, weights=d[rows], minlength=len(w)) + 5e-5 * w
+            gv, gb = z.T @ d + 2e-2 * v, d.sum()
             g2, h2, c2 = g2 + gw**2, h2 + gv**2, c2 + gb**2
             w, v, b = w - 0.3 * gw / np.sqrt(g2 + 1e-12), v - 0.2 * gv / np.sqrt(h2 + 1e-12), b - 0.2 * gb / np.sqrt(c2 + 1e-12)
         self.w, self.v, self.b = w, v, b
@@ -92,6 +93,10 @@ class Linear:
         at = self.index[cols]
         return rows[at >= 0], at[at >= 0]
 
+    def _standard(self, dense: np.ndarray) -> np.ndarray:
+        """Texts far from all training texts count as those at the edge."""
+        return np.clip((dense - self.mean) / self.scale, -4, 4)
+
     @staticmethod
     def _sum(rows: np.ndarray, cols: np.ndarray, w: np.ndarray, n: int) -> np.ndarray:
         return np.bincount(rows, weights=w[cols], minlength=n) if len(rows) else np.zeros(n)
@@ -100,7 +105,7 @@ class Linear:
         if self.index is None:
             return np.full(len(sets), np.log(max(self.rate, 1e-6) / max(1 - self.rate, 1e-6)))
         rows, cols = self._sparse(*_flat(sets))
-        return np.clip(self._sum(rows, cols, self.w, len(sets)) + ((dense - self.mean) / self.scale) @ self.v + self.b, -30, 30)
+        return np.clip(self._sum(rows, cols, self.w, len(sets)) + self._standard(dense) @ self.v + self.b, -30, 30)
 
 
 class Chain:
@@ -110,7 +115,7 @@ class Chain:
         parts = [features(t) for t in texts]
         sets, dense = [w for w, _ in parts], np.array([d for _, d in parts]).reshape(len(parts), 5)
         fold = np.arange(len(texts)) % FOLDS
-        self.models, self.threshold = [], 1.1
+        self.models, self.threshold, earlier = [], 1.1, []
         for name in CHAIN:
             y = targets[name].astype(float)
             apart = np.zeros(len(texts))
@@ -119,10 +124,11 @@ class Chain:
                 model = Linear([sets[i] for i in train], dense[train], y[train])
                 apart[test] = model.odds([sets[i] for i in test], dense[test])
             self.models.append(Linear(sets, dense, y))
-            dense = np.column_stack([dense, apart])
+            dense = np.column_stack([*earlier, 1 / (1 + np.exp(-apart))])
+            earlier.append(dense[:, -1])
             if name == CHAIN[-1] and self.models[-1].index is not None:
                 p = 1 / (1 + np.exp(-apart))
-                steps = np.arange(0.5, 0.96, 0.05)
+                steps = np.arange(0.3, 0.96, 0.05)
                 f1 = [2 * (y * (p >= t)).sum() / max(1.0, y.sum() + (p >= t).sum()) for t in steps]
                 self.threshold, self.f1 = float(steps[int(np.argmax(f1))]), float(max(f1))
 
@@ -136,7 +142,7 @@ class Chain:
         out = []
         for model in self.models:
             out.append(model.odds(sets, dense))
-            dense = np.column_stack([dense, out[-1]])
+            dense = np.column_stack([1 / (1 + np.exp(-o)) for o in out])
         return np.array(out)
 
 
