@@ -336,7 +336,7 @@ query("sample_drawn_share", f"with {_DR} select sample_id, count(distinct doc_id
 
 # --- measures
 
-_TENC = S.query_ctes(TEN)
+_TENC = CTE10 = S.query_ctes(TEN)
 _LIST = lambda cells, name: f"{name} as (select query, combination, score, rank from (with {cells} select *, (row_number() over (partition by query order by score desc, combination))::int as rank from cells qualify rank <= 10))"
 _TENL = f"{_TENC}, {_LIST(S.SINGLE2, 'single')}, {_LIST(S.DISTANCE2, 'distance')}"
 _OVER = f"{_TENL}, o as (select query, count(a.rank + b.rank) as shared, count(a.rank) as na, count(b.rank) as nb, count(*) as every from single a full join distance b using (query, combination) group by 1), e as (select query, shared, round(shared::double / greatest(na, nb), 6) as share, round(shared::double / every, 6) as jaccard from o) "

@@ -61,7 +61,7 @@ columns("fn_f6_dates", "orders", "o_orderkey", {
     "gone": ("datediff(date'2000-01-01', o_orderdate)", "date_diff('day', o_orderdate::date, date '2000-01-01')"), "later": ("cast(add_months(o_orderdate, 2) as string)", "(o_orderdate::date + interval 2 month)::date::varchar"), "u": ("unix_timestamp(o_orderdate)", "epoch(o_orderdate)::bigint"), "hours": ("timestampdiff(HOUR, timestamp'1990-01-01 00:00:00', o_orderdate)", "date_sub('hour', timestamp '1990-01-01', o_orderdate::timestamp)"),
     "plus": ("unix_timestamp(o_orderdate + make_interval(0, 0, 0, 3, 4, 0, 0))", "epoch(o_orderdate + interval 3 day + interval 4 hour)::bigint"),
 })
-_ARR = "split(substring(text, 1, 200), ' ')", "string_split(substring(text, 1, 200), ' ')"
+_ARR = "split(text, ' ')", "string_split(text, ' ')"
 columns("fn_f7_arrays", "benchmark", "item_id", {
     "n": (f"cast(size({_ARR[0]}) as bigint)", f"len({_ARR[1]})"), "sorted": (f"array_join(sort_array({_ARR[0]}), '|')", f"array_to_string(list_sort({_ARR[1]}), '|')"), "low": (f"array_min({_ARR[0]})", f"list_aggregate({_ARR[1]}, 'min')"), "high": (f"array_max({_ARR[0]})", f"list_aggregate({_ARR[1]}, 'max')"),
     "d": (f"cast(size(array_distinct({_ARR[0]})) as bigint)", f"len(list_distinct({_ARR[1]}))"), "has": (f"array_contains({_ARR[0]}, 'the')", f"list_contains({_ARR[1]}, 'the')"), "at": (f"element_at({_ARR[0]}, 2)", f"{_ARR[1]}[2]"), "cut": (f"array_join(slice({_ARR[0]}, 2, 3), '|')", f"array_to_string({_ARR[1]}[2:4], '|')"),

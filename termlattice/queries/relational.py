@@ -9,6 +9,7 @@ from .. import sources
 from ..operators import corpus
 from ..plans import workloads
 from ..schemas import settle
+from . import core
 
 QUERIES, ORACLES = {}, {}
 C = F.col
@@ -79,8 +80,8 @@ entry(
 for _how in ("left", "right", "full"):
     entry(
         f"rel_r9_{_how}_outer",
-        lambda s, d, h=_how: t(s, d, "customer").filter("c_custkey % 3 <> 0").join(t(s, d, "orders").filter("o_orderkey % 5 = 0"), C("c_custkey") == C("o_custkey"), h).groupBy("c_custkey").agg(F.count("o_orderkey").alias("orders")),
-        f"select c_custkey, count(o_orderkey) as orders from (select * from customer where c_custkey % 3 <> 0) {_how} join (select * from orders where o_orderkey % 5 = 0) on c_custkey = o_custkey group by 1",
+        lambda s, d, h=_how: t(s, d, "labels").join(t(s, d, "supplier"), C("doc_id") == C("s_suppkey"), h).select("doc_id", "s_suppkey", "quality"),
+        f"select doc_id, s_suppkey, quality from labels {_how} join supplier on doc_id = s_suppkey",
     )
 entry("rel_r10_left_semi", lambda s, d: t(s, d, "customer").join(t(s, d, "orders").filter("o_totalprice > 200000"), C("c_custkey") == C("o_custkey"), "left_semi").select("c_custkey"), "select c_custkey from customer where exists (select 1 from orders where o_custkey = c_custkey and o_totalprice > 200000)")
 entry("rel_r11_left_anti", lambda s, d: t(s, d, "customer").join(t(s, d, "orders"), C("c_custkey") == C("o_custkey"), "left_anti").select("c_custkey"), "select c_custkey from customer where not exists (select 1 from orders where o_custkey = c_custkey)")
@@ -206,7 +207,7 @@ entry(
     lambda s, d: t(s, d, "events").select("event_id", F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy(MICROS).rangeBetween(-7 * 86400 * 1_000_000, 0)).alias("week")),
     "select event_id, count(*) over (partition by user_id order by ts range between interval 7 days preceding and current row) as week from events",
 )
-entry("rel_r36_sort", lambda s, d: t(s, d, "documents").join(t(s, d, "labels"), "doc_id", "left").select("doc_id", F.row_number().over(Window.orderBy(C("quality").asc_nulls_last(), C("doc_id").desc())).alias("place")).orderBy("place").limit(50), "select doc_id, row_number() over (order by quality asc nulls last, doc_id desc) as place from documents left join labels using (doc_id) qualify place <= 50")
+entry("rel_r36_sort", lambda s, d: t(s, d, "documents").join(t(s, d, "labels"), "doc_id", "left").select("doc_id", F.row_number().over(Window.orderBy(C("quality").asc_nulls_last(), C("doc_id").desc())).alias("place")).orderBy("place"), "select doc_id, row_number() over (order by quality asc nulls last, doc_id desc) as place from documents left join labels using (doc_id)")
 entry("rel_r37_limit_offset", lambda s, d: t(s, d, "orders").orderBy(C("o_totalprice").desc(), "o_orderkey").offset(5).limit(10).select("o_orderkey", "o_totalprice"), "select o_orderkey, o_totalprice from orders order by o_totalprice desc, o_orderkey limit 10 offset 5")
 entry("rel_r38_top_k_by_group", lambda s, d: t(s, d, "part").select("p_brand", "p_partkey", F.row_number().over(Window.partitionBy("p_brand").orderBy(C("p_retailprice").desc(), "p_partkey")).alias("place")).filter("place <= 3"), "select p_brand, p_partkey, row_number() over (partition by p_brand order by p_retailprice desc, p_partkey) as place from part qualify place <= 3")
 entry("rel_r39_unions", lambda s, d: (x := t(s, d, "nation").select(C("n_name").alias("name"))).union(y := t(s, d, "region").select(C("r_name").alias("name"))).unionByName(y).union(x).groupBy("name").count(), "select name, count(*) as count from (select n_name as name from nation union all select r_name from region union all select r_name from region union all select n_name from nation) group by 1")
@@ -253,9 +254,9 @@ def _checkpointed(s, d) -> DataFrame:
     from ..schemas import shared_folder
 
     shared_folder(s)
-    kept = t(s, d, "orders").filter("o_orderkey % 2 = 0").persist()
+    kept = t(s, d, "orders").filter("o_totalprice > 1000").persist()
     return kept.groupBy("o_orderstatus").count().checkpoint()
 
 
-entry("rel_r48_persist_checkpoint", _checkpointed, "select o_orderstatus, count(*) as count from orders where o_orderkey % 2 = 0 group by 1")
-entry("rel_keyword_sets_shared", lambda s, d: (b := workloads.ten_queries(s, d).keywords).filter("query = 'thintion'").select("term").intersect(b.filter("query = 'that'").select("term")))
+entry("rel_r48_persist_checkpoint", _checkpointed, "select o_orderstatus, count(*) as count from orders where o_totalprice > 1000 group by 1")
+entry("rel_keyword_sets_shared", lambda s, d: (b := workloads.ten_queries(s, d).keywords).filter("query = 'thintion'").select("term").intersect(b.filter("query = 'that'").select("term")), f"with {core.CTE10} select term from kw where query = 'thintion' intersect select term from kw where query = 'that'")
