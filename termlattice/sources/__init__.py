@@ -17,7 +17,7 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def read_docs(spark: SparkSession, path: str, format: str = "parquet", id_col: str = "doc_id", text_col: str = "text", schema: str | None = None) -> DataFrame:
     """(doc_id, text) from Parquet, ORC, CSV, JSON lines, or text files (one document each; the id is a hash of the path)."""
     if format == "text":
-        files = spark.read.option("wholetext", True).text(path)
+        files = spark.read.text(path, wholetext=True)
         return files.select(F.xxhash64("_metadata.file_path").alias("doc_id"), F.col("value").alias("text"))
     reader = spark.read.schema(schema or f"{id_col} bigint, {text_col} string")
     options = {"csv": {"header": True, "multiLine": True, "escape": '"'}, "json": {}, "orc": {}, "parquet": {}}[format]
