@@ -57,11 +57,16 @@ def classes(docs: DataFrame) -> DataFrame:
 def survivors(docs: DataFrame) -> DataFrame:
     """docs without the rows that classes() drops, its columns unchanged."""
     found = shelve(classes(docs).select("doc_id", "kept", "text_sha256"), "exact-classes")
-    dropped = found.filter("not kept").select(F.col("doc_id").alias("_tl_id"), F.col("text_sha256").alias("_tl_sha")).distinct()
-    also_kept = found.filter("kept").select(F.col("doc_id").alias("_tl_id"), F.col("text_sha256").alias("_tl_sha"))
-    repeated = shelve(dropped.join(also_kept, dropped["_tl_id"].eqNullSafe(also_kept["_tl_id"]) & (dropped["_tl_sha"] == also_kept["_tl_sha"]), "left_semi"), "exact-repeated")
-    gone = docs["doc_id"].eqNullSafe(F.col("_tl_id")) & (F.sha2(F.coalesce(docs["text"], F.lit("")), 256) == F.col("_tl_sha"))
-    if repeated.isEmpty():
-        return docs.join(dropped, gone, "left_anti")
-    once = docs.join(repeated, gone, "left_semi").dropDuplicates(["doc_id", "text"])
-    return docs.join(dropped, gone, "left_anti").unionByName(once)
+    ids = lambda which: found.filter(which).select(F.col("doc_id").alias("_tl_id")).distinct()
+    dropped = shelve(ids("not kept"), "exact-dropped")
+    on_id = docs["doc_id"].eqNullSafe(F.col("_tl_id"))
+    both = dropped.alias("d").join(ids("kept").alias("k"), F.col("d._tl_id").eqNullSafe(F.col("k._tl_id")), "left_semi")
+    if both.isEmpty():
+        return docs.join(dropped, on_id, "left_anti")
+    # repeated rows, or ids that several texts share: ids and texts decide together, and one of equal rows stays
+    pairs = lambda which: found.filter(which).select(F.col("doc_id").alias("_tl_id"), F.col("text_sha256").alias("_tl_sha")).distinct()
+    gone, kept = pairs("not kept").alias("g"), pairs("kept").alias("k")
+    repeated = shelve(gone.join(kept, F.col("g._tl_id").eqNullSafe(F.col("k._tl_id")) & (F.col("g._tl_sha") == F.col("k._tl_sha")), "left_semi").select("_tl_id", "_tl_sha"), "exact-repeated")
+    on_text = on_id & (F.sha2(F.coalesce(docs["text"], F.lit("")), 256) == F.col("_tl_sha"))
+    once = docs.join(repeated, on_text, "left_semi").dropDuplicates(["doc_id", "text"])
+    return docs.join(shelve(pairs("not kept"), "exact-gone"), on_text, "left_anti").unionByName(once)

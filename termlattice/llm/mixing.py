@@ -88,6 +88,7 @@ def mixed_rows(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, cap: floa
     """The mix itself: every row of docs as often as it is taken, with the columns of docs."""
     sized = shelve(docs.select("source", size_of(F.col("text")).alias("size"), hash_of(F.col("doc_id")).alias("h")), "mix-sizes")
     plan = thresholds(sized, weights, share, cap).select(F.col("source").alias("_tl_source"), F.col("copies").alias("_tl_copies"), F.col("threshold").alias("_tl_threshold"))
+    plan = shelve(plan, "mix-thresholds")  # a few rows of known size, so that the texts stay where they are
     joined = docs.join(plan, same(docs["source"], F.col("_tl_source")))
     times = (F.col("_tl_copies") + F.when(hash_of(docs["doc_id"]) < F.col("_tl_threshold"), 1).otherwise(0)).cast("int")
     return joined.select(*[docs[c] for c in docs.columns], F.explode(F.array_repeat(F.lit(0), times)).alias("_tl_copy")).drop("_tl_copy")
