@@ -94,6 +94,47 @@ select s.doc_id, s.size, b.source_size, b.target,
        (b.copies + case when s.h < coalesce(c.threshold, 0) then 1 else 0 end) * s.size as taken,
        b.copies + case when s.h < coalesce(c.threshold, 0) then 1 else 0 end as copies
 from sized s join budget b on s.source is not distinct from b.source left join cutoff c on s.source is not distinct from c.source
+""",
+    "op2_personal_data": r"""
+with docs as (select row_number() over () as r, doc_id, coalesce(text, '') as text from documents),
+kinds(kind, rank, pattern) as (values ('email', 0, '[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+'), ('ip', 1, '[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)'), ('card', 2, '[0-9]([\x20-]?[0-9])+'), ('phone', 3, '\+[0-9][\x20().0-9-]+[0-9]')),
+found as (select r, text, kind, rank, regexp_extract_all(text, pattern) as hits, string_split_regex(text, pattern) as gaps from docs, kinds),
+each as (select r, text, kind, rank, unnest(hits) as hit, unnest(gaps[1:len(hits)]) as gap, generate_subscripts(hits, 1) as i from found where len(hits) > 0),
+placed as (select *, (sum(length(gap) + length(hit)) over (partition by r, kind order by i))::int as e, regexp_replace(hit, '[^0-9]', '', 'g') as dg from each),
+base as (select r, text, kind, rank, e - length(hit) as s, e, hit, dg from placed where kind = 'email'
+  or (kind = 'ip' and len(list_filter(string_split(hit, '.'), lambda p: not regexp_full_match(p, '0*(25[0-5]|2[0-4][0-9]|1[0-9][0-9]|[0-9]{1,2})'))) = 0)
+  or (kind = 'card' and length(dg) between 14 and 19 and list_sum(list_transform(range(1, length(dg) + 1), lambda i: case when i % 2 = 1 then substr(reverse(dg), i, 1)::int else (substr(reverse(dg), i, 1)::int * 2) // 10 + (substr(reverse(dg), i, 1)::int * 2) % 10 end)) % 10 = 0)
+  or (kind = 'phone' and length(dg) between 10 and 15)),
+windows as (select r, kind, case kind when 'email' then lower(hit) when 'ip' then hit else dg end as entity, greatest(s - 96, 0) as b, substring(text, greatest(s - 96, 0) + 1, e - greatest(s - 96, 0) + 96) as around from base),
+cut as (select *, regexp_extract_all(around, '[\p{L}\p{N}]+') as ws, string_split_regex(around, '[\p{L}\p{N}]+') as gs from windows),
+words as (select r, kind, entity, b, around, unnest(ws) as w, unnest(gs[1:len(ws)]) as g, generate_subscripts(ws, 1) as i, row_number() over () as id from (select *, row_number() over () as wid from cut) where len(ws) > 0),
+spaced as (select *, (sum(length(g) + length(w)) over (partition by r, kind, b, around order by i))::int as e from (select distinct r, kind, entity, b, around, w, g, i from words)),
+near as (select r, kind, entity, around, lower(w) as term, b + e - length(w) as s, b + e as e from spaced x where length(w) >= 3 and (e - length(w) > 0 or b = 0) and e < length(around)
+  and not exists (select 1 from base y where y.r = x.r and y.s < x.b + x.e and x.b + x.e - length(x.w) < y.e)),
+views as (select kind, entity, term, around, count(*) as k from near group by all),
+pairs as (select kind, entity, term, sum(k)::double as k, count(*) as views from views group by 1, 2, 3),
+whole as (select kind, entity, count(*)::double as n from near group by 1, 2),
+terms as (select term, count(*)::double as c from (select unnest(regexp_extract_all(lower(text), '[\p{L}\p{N}]+')) as term from docs) group by 1),
+total as (select sum(c) as n from terms),
+told as (select kind, entity, term from pairs join terms using (term) join whole w using (kind, entity) cross join total t where views >= 2 and ln(t.n / w.n) > 0 and ln(k * t.n / (c * w.n)) / ln(t.n / w.n) >= 0.8),
+marked as (select distinct r, 'term' as kind, 4 as rank, s, e from near join told using (kind, entity, term)),
+every as (select r, kind, rank, s, e from base union all select r, kind, rank, s, e from marked),
+written as (select r, string_agg(kind || ':' || s || ':' || e, ',' order by s, rank, e) as spans from every group by 1),
+written_base as (select r, string_agg(kind || ':' || s || ':' || e, ',' order by s, rank) as spans, count(*) filter (where kind = 'email') as n_email, count(*) filter (where kind = 'ip') as n_ip, count(*) filter (where kind = 'card') as n_card, count(*) filter (where kind = 'phone') as n_phone from base group by 1)
+select doc_id, coalesce(n_email, 0) as n_email, coalesce(n_ip, 0) as n_ip, coalesce(n_card, 0) as n_card, coalesce(n_phone, 0) as n_phone, sha256(coalesce(b.spans, '')) as base_sha256, coalesce(a.spans, '') as spans
+from docs left join written_base b using (r) left join written a using (r)
+""",
+    "op3_near_duplicates": r"""
+with recursive w as (select row_number() over () as r, doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') as ws from documents),
+sh as (select distinct doc_id, unnest(case when len(ws) = 0 then [] when len(ws) < 5 then [array_to_string(ws, ' ')] else list_transform(range(1, len(ws) - 3), lambda i: array_to_string(ws[i:i + 4], ' ')) end) as s from w),
+n as (select doc_id, count(*) as n from sh group by 1),
+pairs as (select a.doc_id as x, b.doc_id as y, count(*) as c from sh a join sh b on a.s = b.s and a.doc_id < b.doc_id group by 1, 2),
+links as (select x, y from pairs join n nx on nx.doc_id = x join n ny on ny.doc_id = y where 100 * c >= 85 * (nx.n + ny.n - c)),
+edges as (select x, y from links union all select y, x from links),
+reach(x, y) as (select x, y from edges union select r.x, e.y from reach r join edges e on r.y = e.x),
+least as (select x, min(y) as m from reach group by 1)
+select d.doc_id, coalesce(n.n, 0) as n_shingles, least(d.doc_id, coalesce(m, d.doc_id)) as component_id, d.doc_id = least(d.doc_id, coalesce(m, d.doc_id)) as kept
+from documents d left join n on n.doc_id = d.doc_id left join least on least.x = d.doc_id
 """,
     "op5_exact_duplicates": """
 select doc_id, max(doc_id) over (partition by coalesce(text, '')) as keep_id, count(*) over (partition by coalesce(text, '')) as group_size,
