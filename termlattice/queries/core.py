@@ -383,6 +383,14 @@ def _cost(s, d):
     return slopes.unionByName(steady).unionByName(ratios)
 
 
+@query("sampling_gain")
+def _gain(s, d):
+    """Seconds of the full run over seconds on ten samples, for both engines."""
+    full = workloads.timed_engines(s, d, collections=("documents",), levels=(2,))
+    rows = [workloads.sampled_engines(s, d, e, levels=(2,), size=100) for e in ("cube", "apriori")]
+    return measures.gain(full, rows[0].unionByName(rows[1]))
+
+
 @query("work_counters")
 def _counters(s, d):
     x = session(s, d, ["tion"])

@@ -85,6 +85,22 @@ def write_index(docs: DataFrame, path: str, buckets: int = BUCKETS, positions: b
     docs.agg(F.count(F.lit(1)).alias("n_docs"), F.lit(buckets).alias("buckets")).write.parquet(f"{path}/meta")
 
 
+def write(df: DataFrame, path: str, format: str = "parquet", by: str | None = None) -> None:
+    """A result as Parquet, ORC, JSON or CSV (arrays joined by ", " there), partitioned by a column if asked; noop runs it only."""
+    if format == "noop":
+        df.write.format("noop").mode("overwrite").save()
+        return
+    if format == "csv":
+        df = df.select(*[F.array_join(c, ", ").alias(c) if t.startswith("array") else F.col(c) for c, t in df.dtypes])
+    writer = df.write.partitionBy(by) if by else df.write
+    writer.options(**({"header": True, "escape": '"'} if format == "csv" else {})).format(format).save(path)
+
+
+def save_table(df: DataFrame, name: str, buckets: int, by: str) -> None:
+    """A bucketed and sorted table: later joins and groupings on by need no shuffle."""
+    df.write.bucketBy(buckets, by).sortBy(by).mode("overwrite").saveAsTable(name)
+
+
 class Index:
     """An opened index; terms and documents given as literals prune partitions and reach the Parquet scan as filters."""
 

@@ -52,6 +52,19 @@ def drained(stream: DataFrame, out: str | None, tag: str, mode: str = "append")
     return spark.read.schema(stream.schema).parquet(f"{path}/rows/*") if last["n"] >= 0 else spark.createDataFrame([], stream.schema)
 
 
+def to_memory(stream: DataFrame, name: str, mode: str = "append", every: str | None = None) -> DataFrame:
+    """The named in-memory table of a stream, for looking at small results; every: a processing-time trigger instead of one run
+    over what is there."""
+    trigger = {"processingTime": every} if every else {"availableNow": True}
+    query = stream.writeStream.outputMode(mode).format("memory").queryName(name).trigger(**trigger).start()
+    if every:
+        query.processAllAvailable()
+        query.stop()
+    else:
+        query.awaitTermination()
+    return stream.sparkSession.table(name)
+
+
 def _per_batch(stream: DataFrame, out: str | None, tag: str, schema: str, make: Callable[[DataFrame], DataFrame]) -> str:
     """Writes make(batch) of every batch under its number: a batch that runs again after a failure replaces itself."""
     path = place(stream.sparkSession, out, tag)

@@ -94,6 +94,34 @@ def test_late_rows_and_repeats(spark, tmp_path):
     shutil.rmtree(src)
 
 
+def test_memory_sink_and_modes(spark, tmp_path):
+    load(spark, SF, "events").repartition(3).write.parquet(str(tmp_path / "e"))
+    counts = streaming.events(spark, str(tmp_path / "e"), None).groupBy("event_type").count()
+    want = sorted(map(tuple, load(spark, SF, "events").groupBy("event_type").count().collect()))
+    assert sorted(map(tuple, streaming.to_memory(counts, "all_counts", "complete").collect())) == want
+    assert sorted(map(tuple, streaming.to_memory(counts, "all_counts2", "complete", "1 second").collect())) == want
+    assert streaming.to_memory(counts, "updates", "update").count() >= len(want)
+    assert streaming.to_memory(streaming.source(spark, str(tmp_path / "e"), 2), "rows").count() == load(spark, SF, "events").count()
+
+
+def test_sinks_and_bucketed_tables(spark, tmp_path):
+    from termlattice.sources import save_table, write
+
+    cells = spark.createDataFrame([(["a", "b"], 2, 1.0), (["a", "c"], 2, 3.0)], "combo array<string>, level int, score double")
+    for kind in ("parquet", "orc", "json", "csv"):
+        write(cells, str(tmp_path / kind), kind)
+        assert spark.read.format(kind).options(header=True).load(str(tmp_path / kind)).count() == 2
+    write(cells, str(tmp_path / "by"), by="level")
+    write(cells, "", "noop")
+    tf = corpus.term_freq(load(spark, SF, "documents"))
+    try:
+        save_table(tf, "tf_bucketed", 4, "doc_id")
+        plan = spark.table("tf_bucketed").groupBy("doc_id").agg(F.sum("f"))._jdf.queryExecution().executedPlan().toString()
+        assert "Exchange" not in plan
+    finally:
+        spark.sql("drop table if exists tf_bucketed")
+
+
 def test_outer_interval_join(spark, tmp_path):
     load(spark, SF, "events").write.parquet(str(tmp_path / "e"))
     inner = streaming.interval_join(spark, str(tmp_path / "e")).count()
