@@ -32,7 +32,7 @@ def combos_udf(level: int):
     return run
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def pair_corr(x: pd.Series, y: pd.Series) -> float:
     """Native: corr."""
     return float(x.corr(y)) if len(x) > 1 and x.std() > 0 and y.std() > 0 else None
@@ -85,7 +85,7 @@ def overlap_cogrouped(a: DataFrame, b: DataFrame) -> DataFrame:
     return a.groupBy("query").cogroup(b.groupBy("query")).applyInPandas(run, "query string, shared long")
 
 
-@F.udtf(returnType="combination string, level int")
+@F.udtf(returnType=T.StructType([T.StructField("combination", T.StringType()), T.StructField("level", T.IntegerType())]))
 class LatticeCells:
     """All cells over the letters of a string."""
 
@@ -95,7 +95,7 @@ class LatticeCells:
                 yield ", ".join(c), n
 
 
-@F.udtf(returnType="combination string, low long")
+@F.udtf(returnType=T.StructType([T.StructField("combination", T.StringType()), T.StructField("low", T.LongType())]))
 class DocCombos:
     """Sets of one document with their smallest frequency."""
 

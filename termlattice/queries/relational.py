@@ -38,13 +38,26 @@ def sql(name: str, text: str, *tables: str):
     entry(name, lambda s, d: views(s, d, *tables).sql(text), text)
 
 
-REVENUE = C("l_extendedprice") * (1 - C("l_discount"))
-#: Exact sums: the same last digit in every engine and order.
-EXACT = C("l_extendedprice").cast("decimal(18,2)") * (1 - C("l_discount").cast("decimal(18,2)"))
+
+
+def revenue():
+    return C("l_extendedprice") * (1 - C("l_discount"))
+
+
+def exact():
+    """Exact sums: the same last digit in every engine and order."""
+    return C("l_extendedprice").cast("decimal(18,2)") * (1 - C("l_discount").cast("decimal(18,2)"))
+
+
 EXACT_SQL = "l_extendedprice::decimal(18,2) * (1 - l_discount::decimal(18,2))"
-MICROS = F.expr("timestampdiff(MICROSECOND, timestamp_ntz'1970-01-01 00:00:00', ts)")
 
-entry("rel_r1_projection", lambda s, d: t(s, d, "lineitem").select("l_orderkey", "l_linenumber", F.round(REVENUE, 4).alias("price")), "select l_orderkey, l_linenumber, round(l_extendedprice * (1 - l_discount), 4) as price from lineitem")
+
+def micros():
+    return F.expr("timestampdiff(MICROSECOND, timestamp_ntz'1970-01-01 00:00:00', ts)")
+
+
+
+entry("rel_r1_projection", lambda s, d: t(s, d, "lineitem").select("l_orderkey", "l_linenumber", F.round(revenue(), 4).alias("price")), "select l_orderkey, l_linenumber, round(l_extendedprice * (1 - l_discount), 4) as price from lineitem")
 entry(
     "rel_r2_filter",
     lambda s, d: t(s, d, "lineitem").filter(C("l_discount").between(0.03, 0.07) & (C("l_quantity") < 24) & C("l_returnflag").isin("A", "R")).select("l_orderkey", "l_linenumber", "l_quantity"),
@@ -99,7 +112,7 @@ entry("rel_r12_theta_self_join", _theta, "with p as (select distinct l_orderkey,
 
 
 def _band(s, d, bucketed: bool) -> DataFrame:
-    e = t(s, d, "events").select("event_id", "user_id", MICROS.alias("x"))
+    e = t(s, d, "events").select("event_id", "user_id", micros().alias("x"))
     width = 600 * 1_000_000
     a, b = e.select(*[C(c).alias(f"a_{c}") for c in e.columns]), e.select(*[C(c).alias(f"b_{c}") for c in e.columns])
     on = (C("a_user_id") == C("b_user_id")) & (C("a_event_id") < C("b_event_id")) & (F.abs(C("a_x") - C("b_x")) <= width)
@@ -148,7 +161,7 @@ entry(
 )
 entry(
     "rel_r19_hash_aggregate",
-    lambda s, d: t(s, d, "lineitem").groupBy("l_returnflag", "l_linestatus").agg(F.round(F.sum("l_quantity"), 2).alias("sum_qty"), F.sum(EXACT).cast("double").alias("revenue"), F.round(F.avg("l_discount"), 6).alias("avg_disc"), F.min("l_quantity").alias("least"), F.max("l_quantity").alias("most"), F.count(F.lit(1)).alias("n")),
+    lambda s, d: t(s, d, "lineitem").groupBy("l_returnflag", "l_linestatus").agg(F.round(F.sum("l_quantity"), 2).alias("sum_qty"), F.sum(exact()).cast("double").alias("revenue"), F.round(F.avg("l_discount"), 6).alias("avg_disc"), F.min("l_quantity").alias("least"), F.max("l_quantity").alias("most"), F.count(F.lit(1)).alias("n")),
     f"select l_returnflag, l_linestatus, round(sum(l_quantity), 2) as sum_qty, sum({EXACT_SQL})::double as revenue, round(avg(l_discount), 6) as avg_disc, min(l_quantity) as least, max(l_quantity) as most, count(*) as n from lineitem group by 1, 2",
 )
 entry(
@@ -204,7 +217,7 @@ def _frames(s, d) -> DataFrame:
 entry("rel_r34_row_frames", _frames, "select o_orderkey, round(sum(o_totalprice) over (partition by o_custkey order by o_orderdate, o_orderkey rows between unbounded preceding and current row), 2) as running, round(sum(o_totalprice) over (partition by o_custkey order by o_orderdate, o_orderkey rows between 1 preceding and 1 following), 2) as sliding from orders")
 entry(
     "rel_r35_range_frames",
-    lambda s, d: t(s, d, "events").select("event_id", F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy(MICROS).rangeBetween(-7 * 86400 * 1_000_000, 0)).alias("week")),
+    lambda s, d: t(s, d, "events").select("event_id", F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy(micros()).rangeBetween(-7 * 86400 * 1_000_000, 0)).alias("week")),
     "select event_id, count(*) over (partition by user_id order by ts range between interval 7 days preceding and current row) as week from events",
 )
 entry("rel_r36_sort", lambda s, d: t(s, d, "documents").join(t(s, d, "labels"), "doc_id", "left").select("doc_id", F.row_number().over(Window.orderBy(C("quality").asc_nulls_last(), C("doc_id").desc())).alias("place")).orderBy("place"), "select doc_id, row_number() over (order by quality asc nulls last, doc_id desc) as place from documents left join labels using (doc_id)")
@@ -233,7 +246,7 @@ entry("rel_r44_hash_sample", lambda s, d: t(s, d, "orders").filter(F.conv(F.subs
 def _star(s, d) -> DataFrame:
     lines = t(s, d, "lineitem").join(t(s, d, "part"), C("l_partkey") == C("p_partkey")).join(t(s, d, "orders"), C("l_orderkey") == C("o_orderkey")).join(t(s, d, "customer"), C("o_custkey") == C("c_custkey"))
     named = lines.join(t(s, d, "nation"), C("c_nationkey") == C("n_nationkey")).join(t(s, d, "region"), C("n_regionkey") == C("r_regionkey"))
-    return named.groupBy("r_name", "p_brand").agg(F.sum(EXACT).cast("double").alias("revenue"))
+    return named.groupBy("r_name", "p_brand").agg(F.sum(exact()).cast("double").alias("revenue"))
 
 
 entry("rel_r45_star", _star, f"select r_name, p_brand, sum({EXACT_SQL})::double as revenue from lineitem join part on l_partkey = p_partkey join orders on l_orderkey = o_orderkey join customer on o_custkey = c_custkey join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey group by 1, 2")
