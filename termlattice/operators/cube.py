@@ -123,18 +123,23 @@ def level(vtab: DataFrame, level: int, measure: str = "min_sum", min_freq: int =
 def lattice_levels(vtab: DataFrame, levels: Sequence[int], direction: str = "bottom_up", min_score: float = 0.0, prune: bool = False, **options) -> DataFrame:
     """Cells of several levels. bottom_up takes the levels in ascending order, top_down in descending; both give the same cells.
 
-    prune: a set is only counted if its prefix of the level below was; off by default, as the cube counts every cell."""
-    ordered = sorted(levels, reverse=direction == "top_down")
-    out, below, accepted = None, None, None
-    for n in ordered:
-        cells = level(vtab, n, **options).filter(F.col("score") >= min_score)
-        if direction == "bottom_up" and prune and below is not None:
-            prefix = below.select(F.col("combo").alias("_p"))
+    top_down: what an accepted cell contains passes every test that can only get easier for smaller sets, the score threshold
+    and all_pairs; such cells skip the correlation test. prune (bottom_up): a set is only kept if its prefix of the level below
+    was; off by default, as the cube counts every cell."""
+    out, before = None, None
+    skipping = direction == "top_down" and options.get("corr_rule") == "all_pairs"
+    for n in sorted(levels, reverse=direction == "top_down"):
+        if skipping and before is not None:
+            every = level(vtab, n, **options | {"corr_rule": "none"}).filter(F.col("score") >= min_score)
+            known = before.select(F.explode(lattice.combos(F.col("combo"), n)).alias("combo")).distinct()
+            tested = correlation.valid_sets(every.join(known, "combo", "left_anti").select(*every.columns), options["rho"], "all_pairs", options.get("min_rho", 0.0))
+            cells = every.join(known, "combo", "left_semi").select(*every.columns).unionByName(tested)
+        else:
+            cells = level(vtab, n, **options).filter(F.col("score") >= min_score)
+        if direction == "bottom_up" and prune and before is not None:
+            prefix = before.select(F.col("combo").alias("_p"))
             cells = cells.join(prefix, F.slice("combo", 1, n - 1) == F.col("_p"), "left_semi")
-        if direction == "top_down" and accepted is not None and min_score > 0:
-            # below an accepted cell the threshold is known to hold; the test above is repeated for the others only
-            cells = cells.dropDuplicates(["combo"])
-        below = accepted = cells
+        before = cells
         out = cells if out is None else out.unionByName(cells)
     return out
 

@@ -66,10 +66,18 @@ class Session:
             self._n = self.docs.count()
         return self._n
 
+    @property
+    def spark(self):
+        return self.docs.sparkSession
+
+    def frequencies(self, terms: list[str] | None) -> DataFrame:
+        """Frequencies of these terms in the whole collection; None: of all terms."""
+        return corpus.term_freq(self.docs, only=terms)
+
     def ranked(self) -> DataFrame:
         def build():
             whole = self.query is None or self.o.scorer == "bm25"
-            tf = corpus.term_freq(self.docs) if whole else corpus.term_freq(self.docs, only=self.query)
+            tf = self.frequencies(None if whole else self.query)
             return select.rank_documents(tf, self.query, self.o.d, self.o.scorer, self.o.match, self.n_docs if self.o.scorer in ("tf_idf", "bm25") else None)
 
         return self._once("ranked", build)
@@ -89,11 +97,11 @@ class Session:
     def keywords(self) -> DataFrame:
         """The k keywords without the query's terms, which join them where the technique wants them."""
         def build():
-            collection = corpus.term_freq(self.docs) if self.o.importance == "tf_idf" else None
+            collection = self.frequencies(None) if self.o.importance == "tf_idf" else None
             best = select.top_keywords(self.tf_hat(), self.o.k, self.o.importance, self.query, self.o.min_len, self.o.stop_terms, collection, self.n_docs if collection is not None else None).select("term")
             if not self.includes_query() or self.query is None:
                 return best
-            return best.unionByName(self.docs.sparkSession.createDataFrame([(q,) for q in dict.fromkeys(self.query)], "term string")).distinct()
+            return best.unionByName(self.spark.createDataFrame([(q,) for q in dict.fromkeys(self.query)], "term string")).distinct()
 
         return self._once("keywords", build)
 
@@ -103,7 +111,7 @@ class Session:
 
     def rho(self) -> DataFrame:
         """Correlations over the whole collection, of these terms only."""
-        return self._once("rho", lambda: correlation.table_for(corpus.term_freq(self.docs, only=self.terms()), self.n_docs, None))
+        return self._once("rho", lambda: correlation.table_for(self.frequencies(self.terms()), self.n_docs, None))
 
     def cells(self) -> DataFrame:
         o, out = self.o, None
@@ -139,6 +147,34 @@ class Session:
         return matching.listed(self.cells(), self.o.top)
 
 
+class IndexedSession(Session):
+    """The same on an index (sources.write_index): terms and documents are literals that prune partitions and reach the scan, so
+    that a query reads the buckets of a few terms and of the d best documents instead of the collection."""
+
+    def __init__(self, index, query: Iterable[str], options: Options | None = None, **changes):
+        self.index, self.query, self.docs = index, list(query), None
+        self.o = replace(options or Options(), **changes)
+        if self.o.scorer == "bm25" or self.o.importance == "tf_idf":
+            raise ValueError("bm25 and tf_idf keywords read the whole collection; use Session")
+        self._n, self._kept = index.n_docs, {}
+
+    @property
+    def spark(self):
+        return self.index.spark
+
+    def frequencies(self, terms: list[str] | None) -> DataFrame:
+        return self.index.of_terms(terms)
+
+    def _ids(self) -> list[int]:
+        return [r["doc_id"] for r in self.ranked().select("doc_id").collect()]  # d rows
+
+    def tf_hat(self) -> DataFrame:
+        return self._once("tf_hat", lambda: self.index.of_docs(self._ids()))
+
+    def post_hat(self) -> DataFrame:
+        return self.index.of_docs(self._ids(), positions=True)
+
+
 def recommend(docs: DataFrame, query: Iterable[str] | None, options: Options | None = None, **changes) -> DataFrame:
     """(rank, combo, combination, score): the suggested queries."""
     return Session(docs, query, options, **changes).list()

@@ -235,6 +235,9 @@ _UNION = "select combination, 1 as level, score, n_docs from c1 union all select
 _named = lambda df: df.select(F.array_join("combo", ", ").alias("combination"), "level", "score", F.col("n_docs").cast("long").alias("n_docs"))
 query("cube_bottom_up", _LEVELS + _UNION)(lambda s, d: _named(cube.lattice_levels(_vtab(s, d), [1, 2, 3])))
 query("cube_top_down", _LEVELS + _UNION)(lambda s, d: _named(cube.lattice_levels(_vtab(s, d), [1, 2, 3], direction="top_down")))
+query("cube_top_down_correlated", f"with {_TION}, {S.SINGLE2}, " + S.SINGLE3.replace("cells as", "c3 as") + " select combination, 2 as level, score, n_docs from cells where score >= 20 union all select combination, 3, score, n_docs from c3 where score >= 20")(
+    lambda s, d: _named(cube.lattice_levels(matching.keyword_table("single", (x := session(s, d, ["tion"])).tf_hat(), x.keywords()), [2, 3], direction="top_down", min_score=20.0, corr_rule="all_pairs", rho=x.rho()))
+)
 query("cube_pruned", _LEVELS + f"select * from ({_UNION}) where score >= 30")(lambda s, d: _named(cube.lattice_levels(_vtab(s, d), [1, 2, 3], prune=True, min_score=30.0)))
 _ATTR = f"with {CTE}, a as (select t.*, lang, source from th t join documents using (doc_id)), p as (select x.lang, x.source, x.term || ', ' || y.term as combination, least(x.f, y.f) as low from a x join a y on x.doc_id = y.doc_id and x.term < y.term) "
 query("cube_rollup_lang", _ATTR + "select lang, source, combination, sum(low)::double as score, count(*) as n_docs, grouping_id(lang, source)::bigint as grouping_level from p group by grouping sets ((lang, source, combination), (lang, combination), (combination))")(

@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from termlattice.operators import corpus, correlation, cube, matching, measures, select
 from termlattice.plans.batch import Batch
-from termlattice.plans.recommend import Options, Session, recommend
+from termlattice.plans.recommend import IndexedSession, Options, Session, recommend
 from termlattice.sources import Index, load, write_index
 
 SF = "/root/testdata/sf0.001"
@@ -68,6 +68,17 @@ def test_index_prunes_and_pushes_down(spark, docs, tmp_path):
     assert sorted(map(tuple, ranked.collect())) == sorted(map(tuple, Session(docs, ["thintion"]).ranked().collect()))
 
 
+@pytest.mark.parametrize("technique", ["single", "distance", "correlation"])
+def test_suggestions_from_the_index(spark, docs, tmp_path, technique):
+    write_index(docs.select("doc_id", "text"), str(tmp_path / "index"), buckets=4)
+    index = Index(spark, str(tmp_path / "index"))
+    for query in (["thintion"], ["tion", "that"], ["ring"]):
+        own = IndexedSession(index, query, technique=technique).list().collect()
+        assert [tuple(r) for r in own] == [tuple(r) for r in recommend(docs, query, technique=technique).collect()]
+    with pytest.raises(ValueError):
+        IndexedSession(index, ["that"], scorer="bm25")
+
+
 def test_batch_equals_single_queries(docs):
     batch = Batch(docs, {q: [q] for q in ("thintion", "tion")})
     lists = {(r["query"], r["technique"], r["rank"]): (r["combination"], r["score"]) for r in batch.lists().collect()}

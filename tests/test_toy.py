@@ -86,6 +86,8 @@ def test_directions_and_rollup(toy):
     up = cube.lattice_levels(toy["v"], [1, 2, 3])
     down = cube.lattice_levels(toy["v"], [1, 2, 3], direction="top_down")
     assert scores(up) == scores(down) and len(scores(up)) == 11
+    valid = [scores(cube.lattice_levels(toy["v"], [1, 2, 3], direction=w, corr_rule="all_pairs", rho=toy["rho"], min_score=2)) for w in ("bottom_up", "top_down")]
+    assert valid[0] == valid[1] == {"a": 5, "b": 3, "c": 3, "d": 2, "ab": 2, "ac": 2, "cd": 2}
     assert scores(cube.lattice_levels(toy["v"], [1, 2, 3], prune=True, min_score=2)) == {"a": 5, "b": 3, "c": 3, "d": 2, "ab": 2, "ac": 2, "cd": 2}
     rows = cube.rollup(toy["v"].withColumn("half", F.when(F.col("doc_id") < 3, "x").otherwise("y")), ["half"], 2).collect()
     assert {(r["half"], "".join(r["combo"])): r["score"] for r in rows if r["half"]} == {("x", "ab"): 2, ("x", "ac"): 1, ("x", "bc"): 1, ("y", "cd"): 2, ("y", "ac"): 1, ("y", "ad"): 1}
