@@ -294,7 +294,8 @@ def groups(docs: DataFrame, percent: int = 80, words: int = WORDS) -> DataFrame:
     nodes = shelve(nodes.withColumn("id", F.monotonically_increasing_id()), "near-nodes")
     bands = nodes.filter("regs is not null").select("id", F.explode("keys").alias("key"))
     hubs = bands.groupBy("key").agg(F.min("id").alias("hub"), F.count(F.lit(1)).alias("m")).filter("m > 1")
-    pairs = shelve(bands.join(hubs, "key").filter("id <> hub").select(F.col("hub").alias("a"), F.col("id").alias("b")).distinct(), "near-pairs")
+    live = shelve(bands.join(hubs, "key"), "near-live")  # most buckets hold one node only, and are done with
+    pairs = shelve(live.filter("id <> hub").select(F.col("hub").alias("a"), F.col("id").alias("b")).distinct(), "near-pairs")
     sig = nodes.filter("regs is not null").select("id", "n", "regs")
     left, right = sig.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("regs").alias("ra")), sig.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("regs").alias("rb"))
     likely = pairs.join(left, "a").join(right, "b").select("a", "b", "na", "nb", "ra", "rb").mapInArrow(_estimated(least), "a long, b long")
@@ -307,9 +308,10 @@ def groups(docs: DataFrame, percent: int = 80, words: int = WORDS) -> DataFrame:
     # buckets of three or more that still hold several components: their pairs with the hub are done, the others not
     known = sig.select("id").join(labels, "id", "left").select("id", F.coalesce("comp", "id").alias("comp"))
     known = shelve(known, "near-known")
-    member = bands.join(known, "id")
-    mixed = member.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.min("comp").alias("low"), F.max("comp").alias("high"), F.min("id").alias("hub")).filter("m > 2 and low <> high").select("key", "hub", F.ceil(F.col("m") / BLOCK).cast("int").alias("g"))
-    inside = shelve(member.join(mixed, "key").select("key", "id", "comp", "hub", "g"), "near-mixed")
+    member = live.filter("m > 2").join(known, "id")
+    mixed = member.groupBy("key").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).filter("low <> high").select("key")
+    inside = member.join(mixed, "key").select("key", "id", "comp", "hub", F.ceil(F.col("m") / BLOCK).cast("int").alias("g"))
+    inside = shelve(inside, "near-mixed")
     # a bucket in g blocks: a member goes to the g tiles of its block; side: 0 left, 2 right, 1 both
     block = F.pmod(F.xxhash64("id"), F.col("g")).cast("int")
     tiled = inside.withColumn("i", block).withColumn("j", F.explode(F.sequence(F.lit(0), F.col("g") - 1)))
