@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import re
 import shutil
 import tempfile
 import uuid
@@ -26,6 +27,8 @@ def shared_folder(spark: SparkSession) -> str:
     if not found:
         configured = spark.conf.get("spark.checkpoint.dir", None)
         if not configured:
+            if not re.match(r"local(\[|$)", sc.master):
+                raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
             configured = tempfile.mkdtemp(prefix="termlattice-")
             atexit.register(shutil.rmtree, configured, ignore_errors=True)
         sc.setCheckpointDir(configured)
