@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import atexit
+import re
+import shutil
+import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -31,14 +35,12 @@ TABLES = "region nation customer supplier part orders lineitem events documents
 
 def shared_folder(spark: SparkSession) -> str:
     """The folder of spark.checkpoint.dir; where none is set (tests), a temporary one."""
-    import atexit
-    import shutil
-    import tempfile
-
     sc = spark.sparkContext
     if not sc.getCheckpointDir():
         own = spark.conf.get("spark.checkpoint.dir", None)
         if not own:
+            if not re.match(r"local(\[|$)", sc.master):
+                raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
             own = tempfile.mkdtemp(prefix="termlattice-")
             atexit.register(shutil.rmtree, own, ignore_errors=True)
         sc.setCheckpointDir(own)
