@@ -127,3 +127,12 @@ def test_outer_interval_join(spark, tmp_path):
     inner = streaming.interval_join(spark, str(tmp_path / "e")).count()
     outer = streaming.interval_join(spark, str(tmp_path / "e"), how="leftOuter")
     assert outer.filter("purchase is not null").count() == inner
+
+
+def test_windows_equal_their_pandas_twin(spark):
+    """Minimal windows, by the native expression and one document at a time in pandas."""
+    import __spark_entry__ as entry
+
+    queries = entry.queries()
+    own, twin = (sorted(map(tuple, queries[n](spark, SF).select("combination", "score").collect())) for n in ("udf_u4_native_twin", "udf_u4_apply_in_pandas"))
+    assert own == twin and own
