@@ -17,6 +17,11 @@ def op2_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.report(table(spark, sf_dir, "documents"))
 
 
+def op2_personal_data_whole(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The words of whole texts are judged, for identifiers that stand once too."""
+    return pii.report(table(spark, sf_dir, "documents"), "text")
+
+
 def op3_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dup.groups(table(spark, sf_dir, "documents"), percent=85)
 
@@ -55,6 +60,7 @@ def op10_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {f.__name__: f for f in (
         op1_mix_sources,
         op2_personal_data,
+        op2_personal_data_whole,
         op3_near_duplicates,
         op4_url_verdicts,
         op5_exact_duplicates,
