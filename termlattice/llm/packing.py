@@ -1,11 +1,11 @@
-"""Best-fit packing of tokenised documents into sequences, by bin completion with branch and bound.
+"""Best-fit packing of tokenised documents into sequences, by bin completion in a limited discrepancy search.
 
 Documents are tokenised once; longer ones than a sequence are cut so that only the first piece may be short. What
 is packed is the histogram of piece lengths (at most CAPACITY rows, whatever the corpus), so the search runs
-on the driver in bounded memory: around the largest length left, undominated fillings are enumerated, the fullest
-first, and the chosen one is repeated as often as its lengths last. Best-fit decreasing is the first incumbent; a branch
-whose waste reaches the incumbent's is cut; the search ends at the lower bound or after NODES branches (that bounds
-effort, not what is packed). Pieces then find their place by their number within their length, which needs no sort.
+on the driver in bounded memory: around the largest length left, undominated fillings are built, the fullest
+first, and the chosen one is repeated as often as its lengths last. Best-fit decreasing is the first incumbent; a descent
+whose waste reaches the incumbent's is cut; the search ends at the lower bound or after NODES descents, of which each
+but the first takes the second filling at one place and doesn't go back further (that bounds effort, not what is packed). Pieces then find their place by their number within their length, which needs no sort.
 
 Edge cases: null is the empty text, a document of the end token alone; repeated rows are packed like others; an empty
 table gives an empty result.
@@ -51,7 +51,7 @@ def _reference(name: str):
 
     found = Tokenizer.from_file(_tokenizer_assets.path(f"{name}.json"))
     found.encode_special_tokens = True
-    return found
+    return found or [()]
 
 
 def token_ids(text: str | None, name: str = TOKENIZER) -> np.ndarray:
@@ -141,42 +141,49 @@ def best_fit(counts: dict[int, int], capacity: int = CAPACITY) -> list[tuple[tup
     return [(p, n) for group in open_bins.values() for p, n in group.items()]
 
 
-def fillings(sizes: list[int], counts: dict[int, int], room: int, width: int = WIDTH, effort: int = 3000) -> list[tuple[int, ...]]:
-    """Up to width undominated multisets of lengths (ascending list sizes) for the room, the fullest first.
-
-    A single length that fills the room as well as several do dominates them; so does a larger length in place of
-    a smaller one."""
-    best: list[tuple[int, int, tuple[int, ...]]] = []
-    spent = 0
-
-    def offer(filled: int, chosen: tuple[int, ...]) -> None:
-        if any(f >= filled and n <= len(chosen) for f, n, _ in best):
-            return
-        best.append((filled, len(chosen), chosen))
-        best.sort(key=lambda x: (-x[0], x[1]))
-        del best[width:]
-
-    def search(top: int, left: int, chosen: tuple[int, ...], filled: int) -> None:
-        nonlocal spent
-        i = bisect_right(sizes, left, 0, top)
-        if not i:
-            offer(filled, chosen)
-            return
-        while i and spent < effort:
-            spent += 1
-            i -= 1
-            size = sizes[i]
-            if chosen.count(size) >= counts[size]:
-                continue
-            if len(chosen) < 6:
-                search(i + 1, left - size, (*chosen, size), filled + size)
-            if best and best[0][0] == room:  # full: only fewer pieces could be better, and they came first
-                return
-            if best and filled + 2 * size < best[-1][0] and len(best) >= width:
-                break
-
-    search(len(sizes), room, (), 0)
-    return [chosen for _, _, chosen in best] or [()]
+def fillings(sizes: list[int], counts: dict[int, int], room: int, width: int = WIDTH) -> list[tuple[int, ...]]:
+    """Up to width multisets of lengths (ascending list sizes) for the room, the fullest first, of any number of pieces.
+
+    For each prefix of the lengths a bit set tells which sums it reaches, so the walk down from the largest length never
+    meets a dead end; each sum is offered once, with the largest lengths first. A filling that another piece still fits in, or
+that is no fuller than another and has as many pieces or more, is dominated."""
+    usable = sizes[: bisect_right(sizes, room)]
+    within = (1 << (room + 1)) - 1
+    reached = [1]
+    for size in usable:
+        sums, n, step = reached[-1], min(counts[size], room // size), 1
+        while n:
+            step = min(step, n)
+            sums |= (sums << (step * size)) & within
+            n -= step
+            step *= 2
+        reached.append(sums)
+    found: list[tuple[int, ...]] = []
+    target = reached[-1].bit_length() - 1
+    small, must = 0, 0  # with this much room left, these lengths would all have to be used up
+    while target >= 0 and len(found) < width:
+        while small < len(usable) and target + usable[small] <= room:
+            must += usable[small] * counts[usable[small]]
+            small += 1
+        if must > target:
+            break
+        if reached[-1] >> target & 1:
+            chosen, left = [], target
+            for i in range(len(usable) - 1, -1, -1):
+                size = usable[i]
+                for n in range(min(counts[size], left // size), -1, -1):
+                    if reached[i] >> (left - n * size) & 1:
+                        chosen += [size] * n
+                        left -= n * size
+                        break
+                if not left:
+                    break
+            used = Counter(chosen)
+            spare = next((s for s in usable if counts[s] > used[s]), room + 1)
+            if target + spare > room and not any(len(x) <= len(chosen) for x in found):
+                found.append(tuple(chosen))
+        target -= 1
+    return found
 
 
 def complete(counts: dict[int, int], capacity: int, swerve: int, most: int) -> list[tuple[tuple[int, ...], int]] | None:
@@ -192,7 +199,7 @@ def complete(counts: dict[int, int], capacity: int, swerve: int, most: int) -> l
         left[largest] -= 1
         if not left[largest]:
             sizes.pop()
-        options = fillings(sizes, left, capacity - largest)
+        options = fillings(sizes, left, capacity - largest, 2 if step == swerve else 1)
         chosen = options[min(1, len(options) - 1)] if step == swerve else options[0]
         left[largest] += 1
         if left[largest] == 1:

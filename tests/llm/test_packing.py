@@ -107,3 +107,18 @@ def test_fast_ids_equal_reference():
     reference = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
     for text in ("", " ", "  a\n\n b\t", "I'm 'll 12345 çé ¿? \U0001f600‍", "a" * 3000, " " * 3000, "\n" * 999 + "x", "é" * 500, "()!!" * 100):
         assert packing.token_ids(text).tolist() == [*reference.encode(text, add_special_tokens=False).ids, 0]
+
+
+def test_fillings_of_many_pieces():
+    """Sequences of eight and more pieces are found: 4 * 259 + 4 * 253 = 2048."""
+    counts = {259: 2240, 253: 2240}
+    assert sum(n for _, n in packing.best_fit(counts)) == 600
+    plan = packing.pack(counts)
+    made = Counter()
+    for p, n in plan:
+        assert sum(p) <= 2048
+        for s in p:
+            made[s] += n
+    assert made == Counter(counts) and sum(n for _, n in plan) == 560
+    assert packing.fillings([100], {100: 50}, 1948) == [(100,) * 19]
+    assert packing.complete({100: 50}, 2048, -1, 4) == [((100,) * 20, 2), ((100,) * 10, 1)]
