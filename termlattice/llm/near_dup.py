@@ -4,17 +4,20 @@
    bucket, the leading zeros (6 bits) and the 10 bits that follow. Empty buckets borrow from a fixed random order for
    banding only. 25 bands of 5 registers propose candidates; a pair at 0.85 is missed with chance 4e-7,
    one at 0.8 with chance 5e-5.
-2. In every band bucket all nodes are paired with one hub, so pairs grow linearly with the bucket.
+2. In every band bucket all nodes are paired with one hub, so pairs grow linearly with the bucket. A bucket is dealt out
+   by SALTS parts, each with a hub of its own that is paired with the bucket's, so no key holds more than its share.
 3. Pairs whose collision-corrected register estimate is more than 5 standard errors below the threshold are
    dropped; the rest is verified on the full sets.
 4. Components by contraction. Buckets that still hold several components are gone through completely, in tiles of
-   bounded size: members that look like one of another component are compared on their full sets there, by matrix
-   products, and of the links found those that join components are kept. So no link that a bucket proposes is lost, and
+   bounded size (rows and bytes): members that look like one of another component are compared on their full sets there,
+   by matrix products, and of the links found those that join components are kept. So no link that a bucket proposes is lost, and
    no list of pairs grows with the square of a group.
 
 Edge cases: null or wordless texts have no shingle and link with nothing; fewer than five words make one shingle;
 sets of fewer than six shingles can only link when equal. A group without any doc_id has a null component_id, and rows
-with null doc_id are kept only then; repeated rows are one node and share its component.
+with null doc_id are kept only then; repeated rows are one node and share its component. Where rows of one doc_id have
+different texts, each is judged by its own text. Very long texts are taken whole. Columns beside doc_id and text, whatever
+their names, aren't read; survivors() returns them unchanged.
 """
 
 from __future__ import annotations
@@ -25,7 +28,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ._common import shelve
@@ -33,7 +36,8 @@ from ._common import shelve
 WORDS, BANDS, ROWS, MANTISSA = 5, 25, 5, 10
 REGISTERS = BANDS * ROWS
 EMPTY = np.uint16(0xFFFF)
-BLOCK = 2048
+#: Parts of a bucket's key; members and bytes of shingles (a set has 8 for each) in a block, two of which make a tile.
+SALTS, BLOCK, BLOCK_BYTES = 16, 2048, 16 << 20
 _rng = np.random.default_rng(20)
 _ORDERS = np.array([_rng.permutation(REGISTERS) for _ in range(REGISTERS)])
 _ODD = _rng.integers(1, 2**63, size=WORDS + ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -111,7 +115,7 @@ def _signatures(words: int, smallest: int):
                 r = registers(s) if len(s) >= smallest else None
                 regs.append(None if r is None else r.tobytes())
                 keys.append(None if r is None else band_keys(r))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(digest, pa.binary()), pa.array(regs, pa.binary()), pa.array(keys, pa.list_(pa.int64()))], ["doc_id", "n", "digest", "regs", "keys"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(n, pa.int64()), pa.array(digest, pa.binary()), pa.array(regs, pa.binary()), pa.array(keys, pa.list_(pa.int64()))], ["doc_id", "text_key", "n", "digest", "regs", "keys"])
 
     return run
 
@@ -178,12 +182,12 @@ def _promising(least: float):
 
     def keep(rows: dict) -> np.ndarray:
         left, right = np.flatnonzero(rows["side"] <= 1), np.flatnonzero(rows["side"] >= 1)
-        regs, n, comp, id_, hub = np.frombuffer(b"".join(rows["regs"]), np.uint16).reshape(-1, REGISTERS), rows["n"], rows["comp"], rows["id"], rows["hub"]
+        regs, n, comp, id_, tie = np.frombuffer(b"".join(rows["regs"]), np.uint16).reshape(-1, REGISTERS), rows["n"], rows["comp"], rows["id"], rows["tie"]
         hit = np.zeros(len(n), bool)
         for start in range(0, len(left), 64):
             some = left[start : start + 64]
             i, j = (x.ravel() for x in np.meshgrid(some, right, indexing="ij"))
-            open_ = (comp[i] != comp[j]) & (id_[i] != hub[i]) & (id_[j] != hub[j])
+            open_ = (comp[i] != comp[j]) & (tie[i] != id_[j]) & (tie[j] != id_[i])
             i, j = i[open_], j[open_]
             for s in range(0, len(i), 65536):
                 p, q = i[s : s + 65536], j[s : s + 65536]
@@ -193,11 +197,11 @@ def _promising(least: float):
         return hit
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ("key", "tile", "side", "id", "comp", "n", "hub")
+        names = ("key", "tile", "id", "side", "comp", "n", "tie")
         for rows in _tiles(batches, names, "regs"):
             hit = keep(rows)
             if hit.any():
-                yield pa.RecordBatch.from_arrays([pa.array(rows[k][hit]) for k in names[:5]], list(names[:5]))
+                yield pa.RecordBatch.from_arrays([pa.array(rows[k][hit]) for k in ("key", "id", "comp", "n")], ["key", "id", "comp", "n"])
 
     return run
 
@@ -285,17 +289,42 @@ def _sets_of(ids: DataFrame, docs: DataFrame, nodes: DataFrame, words: int) -> D
     return shelve(sets.join(wanted, "digest").select("id", "members"), "near-sets")
 
 
-def groups(docs: DataFrame, percent: int = 80, words: int = WORDS) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept, for similarity of at least percent / 100."""
+def _salt() -> Column:
+    return F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int")
+
+
+def _hubs(bands: DataFrame) -> DataFrame:
+    """bands(key, salt, id) -> (key, salt, id, tie, m) of buckets of m > 1 nodes; tie: the node that id is compared with."""
+    parts = bands.groupBy("key", "salt").agg(F.min("id").alias("part_hub"), F.count(F.lit(1)).alias("k"))
+    tops = parts.groupBy("key").agg(F.min("part_hub").alias("hub"), F.sum("k").alias("m")).filter("m > 1")
+    parts = shelve(parts.drop("k").join(tops, "key"), "near-hubs")  # most buckets hold one node only, and are done with
+    live = bands.join(parts, ["key", "salt"])
+    return live.select("key", "salt", "id", F.when(F.col("id") == F.col("part_hub"), F.col("hub")).otherwise(F.col("part_hub")).alias("tie"), "m")
+
+
+def _in_parts(member: DataFrame, found: DataFrame) -> DataFrame:
+    """member(key, salt, ..) joined with found(key, ..), a row a key, through the parts of the keys."""
+    return member.join(member.select("key", "salt").distinct().join(found, "key"), ["key", "salt"])
+
+
+def _dealt(inside: DataFrame) -> DataFrame:
+    """inside(key, id, .., g) -> tiles of a bucket in g blocks: a member goes to the g tiles of its block; side: 0 left, 2
+    right, 1 both."""
+    block = F.pmod(F.xxhash64("id", F.lit(1)), F.col("g")).cast("int")
+    tiled = inside.withColumn("i", block).withColumn("j", F.explode(F.sequence(F.lit(0), F.col("g") - 1)))
+    side = F.when(F.col("i") == F.col("j"), 1).when(F.col("i") < F.col("j"), 0).otherwise(2)
+    return tiled.withColumn("tile", F.least("i", "j").cast("long") * F.col("g") + F.greatest("i", "j")).withColumn("side", side).drop("i", "j", "g")
+
+
+def _classes(docs: DataFrame, percent: int, words: int) -> DataFrame:
+    """groups(), and text_key: the hash of the text."""
     least = percent / 100
     smallest = next(n for n in range(1, 1000) if 100 * n >= percent * (n + 1))  # smaller sets can only be equal
-    rows = shelve(docs.select("doc_id", "text").mapInArrow(_signatures(words, smallest), "doc_id long, n long, digest binary, regs binary, keys array<long>"), "near-rows")
+    rows = shelve(docs.select("doc_id", "text", F.xxhash64("text").alias("text_key")).mapInArrow(_signatures(words, smallest), "doc_id long, text_key long, n long, digest binary, regs binary, keys array<long>"), "near-rows")
     nodes = rows.filter("digest is not null").groupBy("digest").agg(F.min("doc_id").alias("first_doc"), F.count(F.lit(1)).alias("copies"), F.first("n").alias("n"), F.first("regs").alias("regs"), F.first("keys").alias("keys"))
     nodes = shelve(nodes.withColumn("id", F.monotonically_increasing_id()), "near-nodes")
-    bands = nodes.filter("regs is not null").select("id", F.explode("keys").alias("key"))
-    hubs = bands.groupBy("key").agg(F.min("id").alias("hub"), F.count(F.lit(1)).alias("m")).filter("m > 1")
-    live = shelve(bands.join(hubs, "key"), "near-live")  # most buckets hold one node only, and are done with
-    pairs = shelve(live.filter("id <> hub").select(F.col("hub").alias("a"), F.col("id").alias("b")).distinct(), "near-pairs")
+    live = shelve(_hubs(nodes.filter("regs is not null").select(F.explode("keys").alias("key"), _salt().alias("salt"), "id")), "near-live")
+    pairs = shelve(live.filter("id <> tie").select(F.least("tie", "id").alias("a"), F.greatest("tie", "id").alias("b")).distinct(), "near-pairs")
     sig = nodes.filter("regs is not null").select("id", "n", "regs")
     left, right = sig.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("regs").alias("ra")), sig.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("regs").alias("rb"))
     likely = pairs.join(left, "a").join(right, "b").select("a", "b", "na", "nb", "ra", "rb").mapInArrow(_estimated(least), "a long, b long")
@@ -305,21 +334,21 @@ def groups(docs: DataFrame, percent: int = 80, words: int = WORDS) -> DataFrame:
     links = shelve(both.select("a", "b", "x", "y").mapInArrow(_verified(percent), "a long, b long"), "near-links")
     labels = components(links)
 
-    # buckets of three or more that still hold several components: their pairs with the hub are done, the others not
-    known = sig.select("id").join(labels, "id", "left").select("id", F.coalesce("comp", "id").alias("comp"))
+    # buckets of three or more that still hold several components: their pairs with the hubs are done, the others not
+    known = sig.select("id", "n").join(labels, "id", "left").select("id", "n", F.coalesce("comp", "id").alias("comp"))
     known = shelve(known, "near-known")
     member = live.filter("m > 2").join(known, "id")
-    mixed = member.groupBy("key").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).filter("low <> high").select("key")
-    inside = member.join(mixed, "key").select("key", "id", "comp", "hub", F.ceil(F.col("m") / BLOCK).cast("int").alias("g"))
-    inside = shelve(inside, "near-mixed")
-    # a bucket in g blocks: a member goes to the g tiles of its block; side: 0 left, 2 right, 1 both
-    block = F.pmod(F.xxhash64("id"), F.col("g")).cast("int")
-    tiled = inside.withColumn("i", block).withColumn("j", F.explode(F.sequence(F.lit(0), F.col("g") - 1)))
-    tiled = tiled.select("key", "id", "comp", "hub", (F.least("i", "j") * F.col("g") + F.greatest("i", "j")).alias("tile"), F.when(F.col("i") == F.col("j"), 1).when(F.col("i") < F.col("j"), 0).otherwise(2).alias("side"))
-    tiled = tiled.join(sig, "id").repartition("key", "tile").sortWithinPartitions("key", "tile").select("key", "tile", "side", "id", "comp", "n", "hub", "regs")
-    open_ = shelve(tiled.mapInArrow(_promising(least), "key long, tile int, side int, id long, comp long"), "near-open")
+    parts = member.groupBy("key", "salt").agg(F.min("comp").alias("low"), F.max("comp").alias("high"))
+    mixed = parts.groupBy("key").agg(F.min("low").alias("low"), F.max("high").alias("high")).filter("low <> high").select("key")
+    inside = shelve(_in_parts(member, mixed).select("key", "id", "comp", "n", "tie", F.ceil(F.col("m") / BLOCK).cast("int").alias("g")), "near-mixed")
+    tiled = _dealt(inside).join(sig.drop("n"), "id").repartition("key", "tile").sortWithinPartitions("key", "tile").select("key", "tile", "side", "id", "comp", "n", "tie", "regs")
+    found = tiled.mapInArrow(_promising(least), "key long, id long, comp long, n long").distinct()
+    open_ = shelve(found.withColumn("salt", _salt()), "near-open")
     if not open_.isEmpty():
-        full = open_.join(_sets_of(open_.select("id"), docs, nodes, words), "id").repartition("key", "tile").sortWithinPartitions("key", "tile").select("key", "tile", "side", "id", "comp", "members")
+        weight = open_.groupBy("key", "salt").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("m")).groupBy("key").agg(F.sum("n").alias("n_all"), F.sum("m").alias("m"))
+        g = F.greatest(F.ceil(F.col("m") / BLOCK), F.ceil(F.col("n_all") * 8 / BLOCK_BYTES)).cast("int")
+        sized = _dealt(_in_parts(open_, weight).select("key", "id", "comp", g.alias("g")))
+        full = sized.join(_sets_of(open_.select("id"), docs, nodes, words), "id").repartition("key", "tile").sortWithinPartitions("key", "tile").select("key", "tile", "side", "id", "comp", "members")
         more = shelve(full.mapInArrow(_linked(percent), "a long, b long").distinct(), "near-more")
         if not more.isEmpty():
             labels = components(shelve(links.unionByName(more), "near-all-links"))
@@ -327,12 +356,25 @@ def groups(docs: DataFrame, percent: int = 80, words: int = WORDS) -> DataFrame:
     joined = nodes.select("id", "digest", "first_doc", "copies").join(labels, "id", "left")
     smallest_doc = joined.filter("comp is not null").groupBy("comp").agg(F.min("first_doc").alias("least_doc"))
     shared = joined.join(smallest_doc, "comp", "left").filter("copies > 1 or comp is not null").select("digest", F.coalesce("least_doc", "first_doc").alias("component"), F.lit(True).alias("hit"))
-    out = rows.select("doc_id", "n", "digest").join(shared, "digest", "left")
+    out = rows.select("doc_id", "text_key", "n", "digest").join(shared, "digest", "left")
     component = F.when(F.col("hit"), F.col("component")).otherwise(F.col("doc_id"))
-    return out.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), F.col("doc_id").eqNullSafe(component).alias("kept"))
+    return out.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), F.col("doc_id").eqNullSafe(component).alias("kept"), "text_key")
+
+
+def groups(docs: DataFrame, percent: int = 80, words: int = WORDS) -> DataFrame:
+    """doc_id, n_shingles, component_id, kept, for similarity of at least percent / 100."""
+    return _classes(docs, percent, words).drop("text_key")
 
 
 def survivors(docs: DataFrame, percent: int = 80, words: int = WORDS) -> DataFrame:
-    """docs with one document of each group, its columns unchanged; a repeated row stays as often as it is there."""
-    gone = shelve(groups(docs, percent, words).filter("not kept").select(F.col("doc_id").alias("_tl_id")).distinct(), "near-gone")
-    return docs.join(gone, docs["doc_id"].eqNullSafe(F.col("_tl_id")), "left_anti")
+    """docs with one document of each group, its columns unchanged: the rows that groups() keeps, so a repeated row stays as
+    often as it is there."""
+    found = shelve(_classes(docs, percent, words).select("doc_id", "text_key", "kept"), "near-classes")
+    ids = lambda which: found.filter(which).select(F.col("doc_id").alias("_tl_id")).distinct()
+    gone = shelve(ids("not kept"), "near-gone")
+    on_id = docs["doc_id"].eqNullSafe(F.col("_tl_id"))
+    if gone.alias("g").join(ids("kept").alias("k"), F.col("g._tl_id").eqNullSafe(F.col("k._tl_id")), "left_semi").isEmpty():
+        return docs.join(gone, on_id, "left_anti")
+    # ids with a text that stays and one that goes: id and text decide together
+    gone = shelve(found.filter("not kept").select(F.col("doc_id").alias("_tl_id"), F.col("text_key").alias("_tl_key")).distinct(), "near-gone-texts")
+    return docs.join(gone, on_id & (F.xxhash64(docs["text"]) == F.col("_tl_key")), "left_anti")

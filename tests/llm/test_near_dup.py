@@ -32,7 +32,7 @@ def brute(rows, percent):
     for i, (d, _) in enumerate(rows):
         if d is not None:
             least[find(i)] = min(least.get(find(i), d), d)
-    return sorted((d is None, d, len(sets[i]), least.get(find(i))) for i, (d, _) in enumerate(rows))
+    return [(d is None, d, len(sets[i]), least.get(find(i))) for i, (d, _) in enumerate(rows)]
 
 
 def check(spark, df, percent):
@@ -81,6 +81,32 @@ def test_survivors_keep_columns(spark):
     assert {1, 2, 3, 4, 7, 9} == {r["doc_id"] for r in out.collect()}
 
 
+def test_ids_with_several_texts_are_judged_by_text(spark):
+    """What groups() keeps survives: neither a repeated nor a null id takes another text with it."""
+    t, u, v = (" ".join(f"{c}{i}" for i in range(30)) for c in "tuv")
+    rows = [(1, t), (5, t), (5, u), (None, t), (None, v), (6, u + " more"), (7, None), (7, u)]
+    df = frame(spark, rows)
+    left = sorted(((r["doc_id"], r["text"]) for r in near_dup.survivors(df).collect()), key=str)
+    assert left == sorted([(1, t), (5, u), (None, v), (7, None)], key=str)
+    check(spark, df, 80)
+
+
+def test_large_sets_make_smaller_tiles(spark):
+    rng = np.random.default_rng(5)
+    base = [f"w{rng.integers(10**6)}" for _ in range(400)]
+    rows = []
+    for i in range(40):
+        base = list(base)
+        for _ in range(4):
+            base[int(rng.integers(400))] = f"n{i}x{rng.integers(10**6)}"
+        rows.append((i, " ".join(base)))
+    old, near_dup.BLOCK_BYTES = near_dup.BLOCK_BYTES, 4 * 400 * 8
+    try:
+        check(spark, frame(spark, rows), 85)
+    finally:
+        near_dup.BLOCK_BYTES = old
+
+
 def test_register_estimates():
     rng = np.random.default_rng(3)
     errors = []
