@@ -1,13 +1,18 @@
-"""Best-fit packing of tokenised documents into sequences, by bin completion in a limited discrepancy search.
+"""Best-fit packing of tokenised documents into sequences, by bin completion in a branch and bound.
 
 Documents are tokenised once; longer ones than a sequence are cut so that only the first piece may be short. What
 is packed is the histogram of piece lengths (at most CAPACITY rows, whatever the corpus), so the search runs
-on the driver in bounded memory: around the largest length left, undominated fillings are built, the fullest
-first, and the chosen one is repeated as often as its lengths last. Best-fit decreasing is the first incumbent; a descent
-whose waste reaches the incumbent's is cut; the search ends at the lower bound or after NODES descents, of which each
-but the first takes the second filling at one place and doesn't go back further (that bounds effort, not what is packed). Pieces then find their place by their number within their length, which needs no sort.
+on the driver in bounded memory. Best-fit decreasing is the first incumbent. Where it needs more than the lower bound, a
+depth-first search branches over the undominated fillings around the largest length left, the fullest first, each taken
+as often as its lengths last, later also once; a branch whose waste shows that it can't beat the incumbent is cut. Branches
+that depart from the first filling at 0, 1, 2, 4 .. places are gone through in turn. The search ends at the lower bound,
+when no branch is left (the plan is then the best there is), or after NODES fillings: the only bound of the effort, and
+none on what is packed. Pieces then find their place by their number within their length, which needs no sort.
 
-Edge cases: null is the empty text, a document of the end token alone; repeated rows are packed like others; an empty
+Ids are those of the vocabulary's .json file, texts that hold one of its added tokens included.
+
+Edge cases: null is the empty text, a document of the end token alone; very long texts are cut, never shortened; repeated
+rows and null ids are packed like others; columns beside doc_id and text, whatever their names, aren't read; an empty
 table gives an empty result.
 """
 
@@ -16,7 +21,7 @@ from __future__ import annotations
 import base64
 import functools
 import zlib
-from bisect import bisect_right
+from bisect import bisect_left, bisect_right, insort
 from collections import Counter
 from collections.abc import Iterator
 
@@ -29,13 +34,14 @@ from pyspark.sql import functions as F
 from ._common import shelve
 
 CAPACITY, END = 2048, 0
-NODES, WIDTH = 24, 3
+#: Fillings that the search looks at.
+NODES = 10_000
 TOKENIZER = "byte_bpe_50k"
 
 
 @functools.cache
 def _fast(name: str):
-    """The vocabulary as ranks: the same ids as the .json file, four times as fast."""
+    """The vocabulary as ranks: the same ids as the .json file for texts without an added token, four times as fast."""
     from termlattice import _tokenizer_assets
     import tiktoken
 
@@ -49,19 +55,26 @@ def _reference(name: str):
     from termlattice import _tokenizer_assets
     from tokenizers import Tokenizer
 
-    found = Tokenizer.from_file(_tokenizer_assets.path(f"{name}.json"))
-    found.encode_special_tokens = True
-    return found or [()]
+    return Tokenizer.from_file(_tokenizer_assets.path(f"{name}.json"))
+
+
+@functools.cache
+def _added(name: str) -> tuple[str, ...]:
+    """Tokens that stand for themselves wherever a text holds them."""
+    return tuple(t.content for t in _reference(name).get_added_tokens_decoder().values())
 
 
 def token_ids(text: str | None, name: str = TOKENIZER) -> np.ndarray:
     """Ids of the text, then the end token."""
     text = text or ""
-    try:
-        ids = _fast(name).encode_ordinary(text)
-    except BaseException as e:  # noqa: BLE001 - the fast library panics on some degenerate inputs
-        if isinstance(e, (KeyboardInterrupt, SystemExit)):
-            raise
+    ids = None
+    if not any(t in text for t in _added(name)):
+        try:
+            ids = _fast(name).encode_ordinary(text)
+        except BaseException as e:  # noqa: BLE001 - the fast library panics on some degenerate inputs
+            if isinstance(e, (KeyboardInterrupt, SystemExit)):
+                raise
+    if ids is None:
         ids = _reference(name).encode(text, add_special_tokens=False).ids
     return np.array([*ids, END], "<u4")
 
@@ -141,84 +154,188 @@ def best_fit(counts: dict[int, int], capacity: int = CAPACITY) -> list[tuple[tup
     return [(p, n) for group in open_bins.values() for p, n in group.items()]
 
 
-def fillings(sizes: list[int], counts: dict[int, int], room: int, width: int = WIDTH) -> list[tuple[int, ...]]:
-    """Up to width multisets of lengths (ascending list sizes) for the room, the fullest first, of any number of pieces.
+def _sums(size: int, n: int, sums: int, within: int) -> int:
+    """Bit set of the sums that up to n more pieces of a size reach."""
+    step = 1
+    while n:
+        step = min(step, n)
+        sums |= (sums << (step * size)) & within
+        n -= step
+        step *= 2
+    return sums
+
+
+def undominated(chosen: Counter, counts: dict[int, int], usable: list[int], room: int) -> bool:
+    """Whether no piece left out could take the place of some chosen ones (or of none) and fill as much or more."""
+    slack = room - sum(k * n for k, n in chosen.items())
+    inside = sorted(chosen)
+    below, at = 1, 0  # the sums of chosen pieces smaller than the one left out
+    for y in usable:
+        while at < len(inside) and inside[at] < y:
+            below = _sums(inside[at], chosen[inside[at]], below, (1 << (room + 1)) - 1)
+            at += 1
+        if counts[y] > chosen.get(y, 0) and (below >> max(0, y - slack)) & ((1 << (y - max(0, y - slack) + 1)) - 1):
+            return False
+    return True
+
+
+def _fillings(sizes: list[int], counts: dict[int, int], room: int, spend) -> Iterator[tuple[int, ...]]:
+    """All undominated multisets of lengths (ascending list sizes) for the room, the fullest first, of any number of pieces.
 
     For each prefix of the lengths a bit set tells which sums it reaches, so the walk down from the largest length never
-    meets a dead end; each sum is offered once, with the largest lengths first. A filling that another piece still fits in, or
-that is no fuller than another and has as many pieces or more, is dominated."""
+    meets a dead end. spend() is asked before each multiset, and ends the walk where it says no."""
     usable = sizes[: bisect_right(sizes, room)]
     within = (1 << (room + 1)) - 1
     reached = [1]
     for size in usable:
-        sums, n, step = reached[-1], min(counts[size], room // size), 1
-        while n:
-            step = min(step, n)
-            sums |= (sums << (step * size)) & within
-            n -= step
-            step *= 2
-        reached.append(sums)
-    found: list[tuple[int, ...]] = []
-    target = reached[-1].bit_length() - 1
+        reached.append(_sums(size, min(counts[size], room // size), reached[-1], within))
+
+    def sets(target: int) -> Iterator[Counter]:
+        """Multisets of the sum, the largest lengths first."""
+        stack: list[tuple[int, int, tuple]] = [(target, len(usable), ())]
+        while stack:
+            left, i, picked = stack.pop()
+            while left:
+                i = min(i, bisect_right(usable, left)) - 1
+                size = usable[i]
+                options = [n for n in range(min(counts[size], left // size) + 1) if reached[i] >> (left - n * size) & 1]
+                stack += [(left - n * size, i, (*picked, (size, n)) if n else picked) for n in options[:-1]]
+                if options[-1]:
+                    picked = (*picked, (size, options[-1]))
+                    left -= options[-1] * size
+            yield Counter(dict(picked))
+
     small, must = 0, 0  # with this much room left, these lengths would all have to be used up
-    while target >= 0 and len(found) < width:
+    for target in range(reached[-1].bit_length() - 1, -1, -1):
         while small < len(usable) and target + usable[small] <= room:
             must += usable[small] * counts[usable[small]]
             small += 1
         if must > target:
-            break
+            return
         if reached[-1] >> target & 1:
-            chosen, left = [], target
-            for i in range(len(usable) - 1, -1, -1):
-                size = usable[i]
-                for n in range(min(counts[size], left // size), -1, -1):
-                    if reached[i] >> (left - n * size) & 1:
-                        chosen += [size] * n
-                        left -= n * size
-                        break
-                if not left:
+            for chosen in sets(target):
+                if not spend():
+                    return
+                if undominated(chosen, counts, usable, room):
+                    yield tuple(sorted(chosen.elements(), reverse=True))
+
+
+def fillings(sizes: list[int], counts: dict[int, int], room: int, width: int = 3) -> list[tuple[int, ...]]:
+    """The first undominated fillings, up to width of them."""
+    return [x for _, x in zip(range(width), _fillings(sizes, counts, room, lambda: True), strict=False)]
+
+
+class Search:
+    """Depth-first branch and bound over the fillings around the largest length left."""
+
+    def __init__(self, counts: dict[int, int], capacity: int, nodes: int):
+        self.capacity, self.nodes = capacity, nodes
+        self.left = {k: n for k, n in counts.items() if n}
+        self.sizes = sorted(self.left)
+        self.total = sum(k * n for k, n in self.left.items())
+
+    def _spend(self) -> bool:
+        self.nodes -= 1
+        return self.nodes >= 0
+
+    def _move(self, pattern: Counter, times: int) -> None:
+        """Take pieces out, or put them back where times is below zero."""
+        for k, n in pattern.items():
+            before = self.left.get(k, 0)
+            now = before - n * times
+            if not before:
+                insort(self.sizes, k)
+            if now:
+                self.left[k] = now
+            else:
+                del self.left[k]
+                del self.sizes[bisect_left(self.sizes, k)]
+
+    def _branches(self) -> Iterator[tuple[Counter, int]]:
+        """Sequences around the largest length, and how often: as often as the lengths last, then once."""
+        largest, once = self.sizes[-1], []
+        rest = dict(self.left)
+        rest[largest] -= 1
+        sizes = self.sizes[:] if rest[largest] else self.sizes[:-1]
+        for chosen in _fillings(sizes, rest, self.capacity - largest, self._spend):
+            pattern = Counter((largest, *chosen))
+            times = min((rest[k] + (k == largest)) // n for k, n in pattern.items())
+            yield pattern, times
+            if times > 1:
+                once.append(pattern)
+        for pattern in once:
+            if not self._spend():
+                return
+            yield pattern, 1
+
+    def best(self, most: int, least: int) -> list[tuple[tuple[int, ...], int]] | None:
+        """A plan of fewer than most sequences, the best that the nodes find; None where they find none."""
+        found, swerves = None, 0
+        while self.sizes and most > least and self.nodes > 0:
+            better, cut = self._round(most, least, swerves)
+            if better is not None:
+                found, most = better, sum(n for _, n in better)
+            if not cut:
+                break  # every branch was gone through
+            swerves = 2 * swerves or 1
+        return found
+
+    def _round(self, most: int, least: int, swerves: int) -> tuple[list | None, bool]:
+        """All branches that depart from the first filling at up to swerves places; and whether others were left out."""
+        found, cut, waste = None, False, 0
+        path: list[tuple[Counter, int]] = []  # what has been taken, one entry for each open node but the first
+        open_ = [[self._branches(), 0, 0]]  # branches, how many were taken, swerves on the way here
+        while open_:
+            node = open_[-1]
+            branch = None
+            if node[1] and node[2] >= swerves:
+                cut = True
+            elif self.nodes >= 0:
+                branch = next(node[0], None)
+            if branch is None:
+                open_.pop()
+                if path and open_:
+                    pattern, times = path.pop()
+                    self._move(pattern, -times)
+                    waste -= times * (self.capacity - sum(k * n for k, n in pattern.items()))
+                continue
+            pattern, times = branch
+            swerved, node[1] = node[2] + bool(node[1]), node[1] + 1
+            more = times * (self.capacity - sum(k * n for k, n in pattern.items()))
+            if waste + more > (most - 1) * self.capacity - self.total:
+                continue
+            self._move(pattern, times)
+            if not self.sizes:
+                found = [(tuple(sorted(p.elements(), reverse=True)), n) for p, n in (*path, branch)]
+                most = sum(n for _, n in found)
+                self._move(pattern, -times)
+                if most <= least:
                     break
-            used = Counter(chosen)
-            spare = next((s for s in usable if counts[s] > used[s]), room + 1)
-            if target + spare > room and not any(len(x) <= len(chosen) for x in found):
-                found.append(tuple(chosen))
-        target -= 1
+                continue
+            waste += more
+            path.append(branch)
+            open_.append([self._branches(), 0, swerved])
+        while path:
+            pattern, times = path.pop()
+            self._move(pattern, -times)
+        return found, cut or self.nodes < 0
+
+
+def complete(counts: dict[int, int], capacity: int = CAPACITY, swerve: int = -1, most: int = 2**62, nodes: int = NODES) -> list[tuple[tuple[int, ...], int]] | None:
+    """Bin completion alone, without an incumbent: the first descent (swerve < 0), or the best with up to 2 ** swerve departures.
+
+    None where it finds no plan of fewer than most sequences."""
+    search = Search(counts, capacity, nodes if swerve >= 0 else 2**62)
+    found = None
+    for k in range(-1, swerve + 1):
+        better, cut = search._round(most, lower_bound(counts, capacity), 0 if k < 0 else 2**k)
+        if better is not None:
+            found, most = better, sum(n for _, n in better)
+        if not cut:
+            break
     return found
 
 
-def complete(counts: dict[int, int], capacity: int, swerve: int, most: int) -> list[tuple[tuple[int, ...], int]] | None:
-    """One descent: fill around the largest length left; at decision number swerve take the second filling.
-
-    None as soon as the waste shows that it can't need fewer than most sequences."""
-    left = dict(counts)
-    sizes = sorted(left)
-    allowed = (most - 1) * capacity - sum(k * n for k, n in counts.items())
-    plan, waste, step = [], 0, 0
-    while sizes:
-        largest = sizes[-1]
-        left[largest] -= 1
-        if not left[largest]:
-            sizes.pop()
-        options = fillings(sizes, left, capacity - largest, 2 if step == swerve else 1)
-        chosen = options[min(1, len(options) - 1)] if step == swerve else options[0]
-        left[largest] += 1
-        if left[largest] == 1:
-            sizes.append(largest)
-        pattern = (largest, *chosen)
-        need = Counter(pattern)
-        times = min(left[k] // n for k, n in need.items())
-        for k, n in need.items():
-            left[k] -= n * times
-            if not left[k]:
-                sizes.remove(k)
-        waste += (capacity - sum(pattern)) * times
-        if sizes and waste > allowed:
-            return None
-        plan.append((pattern, times))
-        step += 1
-    return plan
-
-
 def pack(counts: dict[int, int], capacity: int = CAPACITY, nodes: int = NODES) -> list[tuple[tuple[int, ...], int]]:
     """The plan: (lengths of a sequence, number of such sequences), as few as the search finds."""
     counts = {k: n for k, n in counts.items() if n}
@@ -226,14 +343,7 @@ def pack(counts: dict[int, int], capacity: int = CAPACITY, nodes: int = NODES) -
         return []
     least = lower_bound(counts, capacity)
     plan = best_fit(counts, capacity)
-    used = sum(n for _, n in plan)
-    for swerve in range(-1, nodes - 1):
-        if used <= least:
-            break
-        other = complete(counts, capacity, swerve, used)
-        if other and (n := sum(n for _, n in other)) < used:
-            plan, used = other, n
-    return plan
+    return Search(counts, capacity, nodes).best(sum(n for _, n in plan), least) or plan
 
 
 def places(plan: list[tuple[tuple[int, ...], int]]) -> dict[int, np.ndarray]:
@@ -277,5 +387,6 @@ def packed(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER
     starts = sums.select("part", "length", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("first"))
     counts = {r["length"]: r["n"] for r in sums.groupBy("length").agg(F.sum("n").alias("n")).collect()}  # at most capacity rows
     where = spark.sparkContext.broadcast(places(pack(counts, capacity)))
-    numbered = pieces.join(starts, ["part", "length"]).select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("first") + F.col("local")).alias("number"))
+    # a row for each part and length grows with the parts, so it is never broadcast
+    numbered = pieces.join(starts.hint("merge"), ["part", "length"]).select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("first") + F.col("local")).alias("number"))
     return numbered.mapInArrow(_placed(where), "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")

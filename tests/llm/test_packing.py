@@ -122,3 +122,58 @@ def test_fillings_of_many_pieces():
     assert made == Counter(counts) and sum(n for _, n in plan) == 560
     assert packing.fillings([100], {100: 50}, 1948) == [(100,) * 19]
     assert packing.complete({100: 50}, 2048, -1, 4) == [((100,) * 20, 2), ((100,) * 10, 1)]
+
+
+def test_added_tokens_in_a_text(spark):
+    """As the .json file has it: the token in a text is its single id."""
+    reference = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    texts = {i: t for i, t in enumerate(("a <|endoftext|>b", "<|endoftext|>", "<|endoftext|><|endoftext|> x", "<|endoftext|", " <|ENDOFTEXT|>"))}
+    for text in texts.values():
+        assert packing.token_ids(text).tolist() == [*reference.encode(text, add_special_tokens=False).ids, 0]
+    assert 50256 in packing.token_ids("a <|endoftext|>b")
+    audit(packing.packed(frame(spark, list(texts.items()))).collect(), texts, 2048)
+
+
+def valid(plan, counts, capacity):
+    made = Counter()
+    for p, n in plan:
+        assert sum(p) <= capacity and n > 0
+        for s in p:
+            made[s] += n
+    assert made == Counter(counts)
+    return sum(n for _, n in plan)
+
+
+@settings(max_examples=150, deadline=None)
+@given(st.lists(st.integers(1, 20), min_size=1, max_size=9))
+def test_search_meets_the_optimum(sizes):
+    """Best fit left aside: the search alone ends at the brute-force optimum of small cases."""
+    best = optimum(sizes, 20)
+    assert valid(packing.Search(Counter(sizes), 20, 10**5).best(10**6, 0), Counter(sizes), 20) == best
+    assert sum(n for _, n in packing.pack(Counter(sizes), 20)) == best
+
+
+def test_completion_beats_best_fit():
+    rng = np.random.default_rng(3)
+    better = 0
+    for _ in range(20):
+        counts = {int(k): 7 for k in rng.choice(np.arange(1, 1000), 60, replace=False)}
+        first, plan = packing.best_fit(counts), packing.pack(counts)
+        assert valid(plan, counts, 2048) <= valid(first, counts, 2048)
+        better += sum(n for _, n in plan) < sum(n for _, n in first)
+    assert better >= 10
+
+
+def test_completion_alone_on_short_pieces():
+    rng = np.random.default_rng(4)
+    for counts in ({1: 5000}, {10: 500}, {k: 1 for k in range(100, 160)}, {k: int(rng.integers(1, 300)) for k in range(1, 161)}):
+        assert valid(packing.complete(counts), counts, 2048) <= valid(packing.best_fit(counts), counts, 2048)
+
+
+def test_domination():
+    """9 and 1 don't dominate 5, 3 and 2; 8 takes the place of 5 and 3."""
+    counts = {1: 1, 2: 1, 3: 1, 5: 1, 9: 1}
+    assert packing.undominated(Counter((5, 3, 2)), counts, sorted(counts), 10)
+    assert packing.undominated(Counter((9, 1)), counts, sorted(counts), 10)
+    assert not packing.undominated(Counter((5, 3, 2)), counts | {8: 1}, [1, 2, 3, 5, 8, 9], 10)
+    assert not packing.undominated(Counter((5, 3)), counts, sorted(counts), 10)
