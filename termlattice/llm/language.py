@@ -1,21 +1,26 @@
 """Language by cross-parsing: how few phrases of a labelled text a document needs.
 
-For each language a suffix automaton of a bounded sample of labelled text is built (REFERENCE symbols, from up to
-SAMPLE documents in hash order, DOC_CHARS characters of each; nothing else is bounded). A document is parsed from left to
-right into longest matches against each automaton; a phrase ends where the match does. Cross entropy is phrases *
-log2(reference length) / symbols; the language with the lowest wins, ties by code point.
-
-All transitions of all automata are one table, so a step of many documents and languages at once is one gather.
-Whole texts are parsed, in blocks of BLOCK symbols that each start a phrase. Memory: a table of languages * 2 *
-REFERENCE * symbols entries, and slices of CHUNK characters.
+For each language a suffix automaton of a bounded sample of labelled rows is built: whole texts in hash order, those of
+at most REFERENCE / 8 characters first, as long as they have fewer than REFERENCE characters in all, and at most SAMPLE of
+them. So a language's automaton is of REFERENCE characters and one text at most. Letters are taken in lower case,
+everything between them is one separator, and the automaton's symbols are their UTF-8 bytes, so that no letter of any
+script is merged with another. A document is parsed from left to right into longest matches against each automaton; a
+phrase ends where the match does. Cross entropy is phrases * log2(letters of the reference) / letters; the language with
+the lowest wins, ties by code point.
+
+All transitions of all automata are one table, each language with columns for the bytes that its reference has, so a step of
+many documents and languages at once is one gather. Long texts are parsed in blocks of BLOCK bytes side by side; then each
+block is gone through again from the state in which the one before ends, as far as that makes a difference, which gives
+the parse of the whole text. Memory: the table, and slices of CHUNK characters (a longer text is a slice).
 
 Edge cases: null texts and texts without a letter are "und" with score 0; without any labelled text every text is
-"und"; with one language only, it is predicted with score 1; repeated rows and null ids are predicted like others.
+"und"; with one language only, it is predicted with score 1; repeated rows and null ids are predicted like others; of rows
+with equal hash and id the sample takes the smaller text. Columns beside doc_id, text and lang, whatever their names,
+aren't read.
 """
 
 from __future__ import annotations
 
-from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -25,8 +30,8 @@ from pyspark.sql import functions as F
 
 from ._common import shelve
 
-REFERENCE, SAMPLE, DOC_CHARS = 16384, 64, 400
-SYMBOLS, BLOCK, CHUNK = 48, 2048, 2_000_000
+REFERENCE, SAMPLE = 32768, 256
+BLOCK, CHUNK = 2048, 2_000_000
 
 
 def held_out():
@@ -78,74 +83,100 @@ class Parser:
     """The automata of all languages as one transition table."""
 
     def __init__(self, references: dict[str, str]):
-        folded = _folded()
+        self.folded = _folded()
         self.languages = sorted(references)
-        letters = Counter()
-        for text in references.values():
-            letters.update(c for c in folded[np.minimum(_codes(text), 0xFFFF)].tolist() if c)
-        rank = {c: i + 1 for i, (c, _) in enumerate(sorted(letters.items(), key=lambda x: (-x[1], x[0]))[: SYMBOLS - 2])}
-        other = len(rank) + 1  # letters not among the most frequent
-        self.width = other + 1
-        # 0 stands for everything between words; letters beyond the basic plane count as others
-        named = np.full(0x10000, other, np.uint8)
-        named[0] = 0
-        for c, s in rank.items():
-            named[c] = s
-        self.symbol = named[folded]
-        self.offsets, self.lengths, tables, base = [], [], [], 1
-        for language in self.languages:
-            states = automaton(self.symbols(references[language])[0].tolist())
-            table = np.zeros((len(states) + 1, self.width), np.int64)
+        self.columns = np.zeros((len(self.languages), 256), np.int64)
+        self.offsets, self.lengths, tables, base = [], [], [np.zeros(1, np.int64)], 1
+        for j, language in enumerate(self.languages):
+            letters, _ = self.symbols(references[language])
+            stream = _utf8(letters)
+            known = np.unique(stream)
+            width = len(known) + 1  # the last column is for bytes that the reference lacks
+            self.columns[j] = width - 1
+            self.columns[j, known] = np.arange(width - 1)
+            states = automaton(self.columns[j, stream].tolist())
+            table = np.zeros((len(states) + 1, width), np.int64)
             for i, row in enumerate(states):
                 for s, to in row.items():
-                    table[i, s] = to + base
-            # the last state stands between phrases: before the first, and after a symbol that the reference lacks
-            between = base + len(states)
+                    table[i, s] = base + to * width
+            # the last state stands between phrases: before the first, and after a byte that the reference lacks
+            between = base + len(states) * width
             restart = np.where(table[0] > 0, table[0], between)
-            tables.append(np.where(table > 0, table, -restart))  # below zero: a phrase begins here, and where it goes on
+            tables.append(np.where(table > 0, table, -restart).ravel())  # below zero: a phrase begins here, and where it goes on
             self.offsets.append(between)
-            self.lengths.append(max(2, sum(1 for _ in self.symbols(references[language])[0])))
-            base += len(states) + 1
-        self.table = np.concatenate([np.zeros((1, self.width), np.int64), *tables]).astype(np.int32).ravel() if tables else np.zeros(0, np.int32)
+            self.lengths.append(max(2, len(letters)))
+            base += table.size
+        self.table = np.concatenate(tables).astype(np.int32 if base < 2**31 else np.int64)
 
     def symbols(self, text: str) -> tuple[np.ndarray, np.ndarray]:
+        """Code points of the letters in lower case, 0 for what is between them; and which characters these stand for."""
         codes = _codes(text)
-        out = self.symbol[np.minimum(codes, 0xFFFF)]
+        out = self.folded[np.minimum(codes, 0xFFFF)]
         astral = np.flatnonzero(codes > 0xFFFF)
         if len(astral):
-            out[astral] = [self.width - 1 if chr(c).isalpha() else 0 for c in codes[astral].tolist()]
+            out[astral] = [ord(low) if (ch := chr(c)).isalpha() and len(low := ch.lower()) == 1 else c if ch.isalpha() else 0 for c in codes[astral].tolist()]
         keep = np.ones(len(out), bool)
         keep[1:] = (out[1:] != 0) | (out[:-1] != 0)
         return out[keep], keep
 
     def costs(self, texts: list[str]) -> np.ndarray:
-        """Bits a symbol for each text and language; texts without a symbol cost infinity."""
+        """Bits a letter for each text and language; texts without a symbol cost infinity."""
         lengths = np.array([len(t) for t in texts], np.int64)
-        stream, keep = self.symbols("".join(texts))
+        letters, keep = self.symbols("".join(texts))
         edges = np.concatenate([[0], np.cumsum(keep)])[np.concatenate([[0], np.cumsum(lengths)])]
-        starts, sizes = edges[:-1], np.diff(edges)
+        stream, counts = _utf8(letters), np.diff(edges)
+        ends = np.concatenate([[0], np.cumsum(1 + (letters > 0x7F) + (letters > 0x7FF) + (letters > 0xFFFF))])[edges]
+        starts, sizes = ends[:-1], np.diff(ends)
         blocks = -(-sizes // BLOCK)
         owner = np.repeat(np.arange(len(texts)), blocks)
         within = np.arange(len(owner)) - np.repeat(np.cumsum(blocks) - blocks, blocks)
         begin = starts[owner] + within * BLOCK
         size = np.minimum(sizes[owner] - within * BLOCK, BLOCK)
-        order = np.argsort(-size, kind="stable")
-        owner, begin, size = owner[order], begin[order], size[order]
         m = len(self.languages)
-        state = np.repeat(np.array(self.offsets, np.int64)[:, None], len(owner), axis=1)
-        phrases = np.zeros((m, len(owner)), np.int64)
-        active = np.searchsorted(-size, -np.arange(size[0] if len(size) else 0), side="left")  # lanes longer than t
-        for t in range(len(active)):
-            k = active[t]
-            s = stream[begin[:k] + t]
-            step = self.table[state[:, :k] * self.width + s]
-            phrases[:, :k] += step < 0
-            state[:, :k] = np.abs(step)
+        entry = np.repeat(np.array(self.offsets, np.int64)[:, None], len(owner), axis=1)
+        phrases, leave = self._first_pass(stream, begin, size, entry)
+        later = np.flatnonzero(within > 0)
+        while True:  # blocks begin where those before them end; a change seldom reaches a block's end
+            wanted = leave[:, later - 1]
+            j, k = np.nonzero(wanted != entry[:, later])
+            if not len(j):
+                break
+            self._again(stream, begin, size, j, later[k], entry, wanted[j, k], phrases, leave)
         total = np.zeros((len(texts), m))
         for j in range(m):
             np.add.at(total[:, j], owner, phrases[j])
         bits = total * np.log2(np.array(self.lengths, float))[None, :]
-        return np.where(sizes[:, None] > 0, bits / np.maximum(sizes, 1)[:, None], np.inf)
+        return np.where(counts[:, None] > 0, bits / np.maximum(counts, 1)[:, None], np.inf)
+
+    def _first_pass(self, stream: np.ndarray, begin: np.ndarray, size: np.ndarray, entry: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Phrases that begin in each block, and the state at its end, by language and block."""
+        order = np.argsort(-size, kind="stable")
+        begin, size, state = begin[order], size[order], entry[:, order]
+        phrases = np.zeros(state.shape, np.int64)
+        active = np.searchsorted(-size, -np.arange(size[0] if len(size) else 0), side="left")  # blocks longer than t
+        for t in range(len(active)):
+            k = active[t]
+            step = self.table[state[:, :k] + self.columns[:, stream[begin[:k] + t]]]
+            phrases[:, :k] += step < 0
+            state[:, :k] = np.abs(step)
+        back = np.argsort(order, kind="stable")
+        return phrases[:, back], state[:, back]
+
+    def _again(self, stream, begin, size, j, k, entry, wanted, phrases, leave) -> None:
+        """Blocks k in languages j from other states: what changes until both runs are in the same state."""
+        old, new = entry[j, k], wanted.copy()
+        entry[j, k] = wanted
+        t = 0
+        while len(j):
+            column = self.columns[j, stream[begin[k] + t]]
+            was, now = self.table[old + column], self.table[new + column]
+            phrases[j, k] += (now < 0).astype(np.int64) - (was < 0)
+            old, new = np.abs(was), np.abs(now)
+            t += 1
+            ended = size[k] == t
+            leave[j[ended], k[ended]] = new[ended]
+            go = ~ended & (old != new)
+            j, k, old, new = j[go], k[go], old[go], new[go]
 
     def predict(self, texts: list[str | None]) -> tuple[list[str], list[float]]:
         names, scores = ["und"] * len(texts), [0.0] * len(texts)
@@ -170,16 +201,25 @@ def _codes(text: str) -> np.ndarray:
     return np.frombuffer(text.encode("utf-32-le", "surrogatepass"), "<u4")
 
 
+def _utf8(codes: np.ndarray) -> np.ndarray:
+    return np.frombuffer(codes.astype("<u4").tobytes().decode("utf-32-le", "surrogatepass").encode("utf-8", "surrogatepass"), np.uint8)
+
+
 def references(docs: DataFrame) -> dict[str, str]:
-    """For each language the sample its automaton is built from; only rows that aren't held out."""
-    order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    chosen = docs.filter(F.col("lang").isNotNull() & ~held_out() & F.col("text").rlike(r"\p{L}")).select("doc_id", "lang").withColumn("place", F.row_number().over(order)).filter(F.col("place") <= SAMPLE)
-    chosen = shelve(chosen.select(F.col("doc_id").alias("_d"), F.col("lang").alias("_l"), "place"), "language-sample")
-    texts = docs.select("doc_id", "lang", F.substring("text", 1, DOC_CHARS).alias("text")).join(chosen, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("lang") == F.col("_l")))
-    found: dict[str, list] = {}
-    for r in texts.select("lang", "place", "text").collect():  # at most SAMPLE rows of DOC_CHARS for each language
-        found.setdefault(r["lang"], []).append((r["place"], r["text"] or ""))
-    return {k: " ".join(t for _, t in sorted(v))[:REFERENCE] for k, v in found.items()}
+    """For each language the whole texts its automaton is built from; only rows that aren't held out."""
+    n = F.length("text")
+    place = [n > REFERENCE // 8, F.xxhash64("doc_id"), "doc_id", F.xxhash64("text")]
+    chosen = docs.filter(F.col("lang").isNotNull() & ~held_out() & F.col("text").rlike(r"\p{L}")).select("doc_id", "lang", F.xxhash64("text").alias("_key"), *[c.alias(f"_{i}") if not isinstance(c, str) else F.col(c).alias(f"_{i}") for i, c in enumerate(place)], n.alias("_n"))
+    order = Window.partitionBy("lang").orderBy("_0", "_1", "_2", "_3")
+    chosen = chosen.withColumn("place", F.row_number().over(order)).filter(F.col("place") <= SAMPLE)
+    before = F.coalesce(F.sum("_n").over(Window.partitionBy("lang").orderBy("place").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    chosen = chosen.withColumn("_before", before).filter(F.col("_before") < REFERENCE)
+    chosen = shelve(chosen.select(F.col("doc_id").alias("_d"), F.col("lang").alias("_l"), "_key", "place"), "language-sample")
+    texts = docs.select("doc_id", "lang", "text").join(chosen, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("lang") == F.col("_l")) & (F.xxhash64("text") == F.col("_key")))
+    found: dict[str, dict] = {}
+    for r in texts.select("lang", "place", "text").dropDuplicates(["lang", "place"]).collect():  # at most SAMPLE rows for each language
+        found.setdefault(r["lang"], {})[r["place"]] = r["text"]
+    return {k: " ".join(v[p] for p in sorted(v)) for k, v in found.items()}
 
 
 def _predictions(parser):

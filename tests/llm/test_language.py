@@ -1,3 +1,4 @@
+import re
 import zlib
 
 import numpy as np
@@ -8,36 +9,60 @@ from tests.llm.helpers import AWKWARD, LONG, frame
 from termlattice.llm import language
 
 
-def naive_phrases(text, reference, block):
-    """Greedy longest matches, in blocks."""
-    n = 0
-    for start in range(0, len(text), block):
-        part, i = text[start : start + block], 0
-        while i < len(part):
-            k = 1
-            while i + k <= len(part) and part[i : i + k] in reference:
-                k += 1
-            i += max(1, k - 1)
-            n += 1
+def naive_phrases(text, reference):
+    """Greedy longest matches over the whole text."""
+    n = i = 0
+    while i < len(text):
+        k = 1
+        while i + k <= len(text) and text[i : i + k] in reference:
+            k += 1
+        i += max(1, k - 1)
+        n += 1
     return n
 
 
-@settings(max_examples=60, deadline=None)
-@given(st.text("abcé ", min_size=1, max_size=60), st.text("abcd", min_size=1, max_size=60).filter(lambda t: t.strip()), st.integers(3, 20))
-def test_phrases_equal_naive_longest_matches(reference, text, block):
+def letters(text):
+    """Lower-case letters with one mark for whatever is between them."""
+    return re.sub("\0+", "\0", "".join(c.lower() if c.isalpha() else "\0" for c in text))
+
+
+@settings(max_examples=120, deadline=None)
+@given(st.text("abcéд漢 ", min_size=1, max_size=60), st.lists(st.text("abcdéèд漢字", min_size=1, max_size=60), min_size=1, max_size=4), st.integers(1, 9))
+def test_phrases_equal_naive_longest_matches(reference, texts, block):
+    """Blocks of any size give the parse of the whole text; symbols are the bytes of letters."""
     if not any(map(str.isalpha, reference)):
         return
     old, language.BLOCK = language.BLOCK, block
     try:
-        parser = language.Parser({"x": reference})
-        folded, _ = parser.symbols(text)
-        known, _ = parser.symbols(reference)
-        as_text = lambda a: "".join(chr(0x100 + c) for c in a.tolist())
-        cost = parser.costs([text, "  "])
-        n = naive_phrases(as_text(folded), as_text(known), block)
-        assert np.isclose(cost[0, 0], n * np.log2(max(2, len(known))) / len(folded))
+        cost = language.Parser({"x": reference, "y": "abd" + reference[::-1]}).costs([*texts, "  "])
     finally:
         language.BLOCK = old
+    for row, text in zip(cost, texts, strict=False):
+        for j, known in enumerate((letters(reference), letters("abd" + reference[::-1]))):
+            n = naive_phrases(letters(text).encode(), known.encode())
+            assert np.isclose(row[j], n * np.log2(max(2, len(known))) / len(letters(text)))
+
+
+def test_scripts_with_many_letters():
+    """Languages that share a script differ by letters beyond any alphabet's most frequent ones."""
+    rng = np.random.default_rng(2)
+    signs = [chr(c) for c in range(0x4E00, 0x4E00 + 3000)]
+    cyrillic, latin = [chr(c) for c in range(0x430, 0x450)], list("abcdefghijklmnopqrstuvwxyz")
+    own = {"a": signs[:2000], "b": signs[1000:], "c": cyrillic[:28], "d": cyrillic[4:], "e": latin}
+    words = {k: ["".join(rng.choice(v, 2 if k in "ab" else 6)) for _ in range(400)] for k, v in own.items()}
+    draw = lambda k, n: " ".join(rng.choice(words[k], n))
+    parser = language.Parser({k: draw(k, 3000) for k in own})
+    texts = [draw(k, 40) for k in own for _ in range(10)]
+    assert parser.predict(texts)[0] == [k for k in own for _ in range(10)]
+
+
+def test_sample_is_of_whole_texts(spark):
+    rows = [(3 * i, f"{'x' * (i % 7)} mot{i} " * (9000 if i == 2 else 20), "fr", "a") for i in range(60)]
+    found = language.references(frame(spark, [*rows, (500, "lang " * 40000, "de", "a"), (None, "nul", "de", "a"), (501, None, "de", "b")]))
+    assert all(" ".join(t.split()) in " ".join(found["fr"].split()) or t not in found["fr"] for _, t, _, _ in rows) and "mot2 " not in found["fr"]
+    assert found["de"].startswith("nul")
+    only_long = language.references(frame(spark, [(500, "lang " * 40000, "de", "a")]))
+    assert only_long.get("de", "lang " * 40000) == "lang " * 40000
 
 
 def test_held_out_accuracy(spark):
