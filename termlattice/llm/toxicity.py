@@ -3,14 +3,19 @@
 Each link of the chain is a logistic regression on the words of a document and the beginnings of its words (insults take
 endings); the first one also on a few shares of characters, later ones on the probabilities of all earlier links, out of
 fold in training, so that they learn from predictions as they will see them. The models are fitted on the driver on a
-bounded sample of labelled rows (SAMPLE rows in hash order, TRAIN_CHARS characters of each); prediction reads whole texts.
+bounded sample of labelled rows (SAMPLE documents in hash order of those that are in the table), of whose whole texts the
+executors make the features; prediction reads whole texts too. A link is fitted on the rows that have its own label. The chain is
+given by TARGETS: a condition over the labels for each link.
 
 Words are numbered by hash (BUCKETS), so that memory is bounded; a link keeps the FEATURES that differ most between its
 classes. A document is rejected when the last link's probability reaches its threshold, the best F1 out of fold but at
 least 0.3.
 
 Edge cases: null is the empty text; without labels, or with one class only, a link gives the rate of its class (0
-without labels) and nothing is rejected for lack of evidence; repeated rows get the same probabilities.
+without labels) and nothing is rejected for lack of evidence; labels of one doc_id that contradict each other for a link
+count as none for it; of the texts of a repeated doc_id the one with the smallest hash is learnt from; repeated rows get the
+same probabilities; rows with a null doc_id are judged, not learnt from; very long texts are read whole; columns beside
+doc_id and text, whatever their names, aren't read, and survivors() returns them unchanged.
 """
 
 from __future__ import annotations
@@ -25,8 +30,9 @@ from pyspark.sql import functions as F
 
 from ._common import shelve
 
-CHAIN = ("low_quality", "toxic")
-SAMPLE, TRAIN_CHARS, FEATURES, FOLDS = 6000, 20000, 800, 4
+TARGETS = {"low_quality": "quality = 0", "toxic": "toxic = 1"}
+CHAIN = tuple(TARGETS)
+SAMPLE, FEATURES, FOLDS = 6000, 800, 4
 BEGINNINGS, BUCKETS = (4, 5, 6), 2**20
 _EDGE = b".,;:!?\"'()[]{}<>|*%$&#-_/\\`~+="
 
@@ -111,27 +117,35 @@ class Linear:
 class Chain:
     """The fitted chain: one model for each category, and the threshold of the last."""
 
-    def __init__(self, texts: list[str], targets: dict[str, np.ndarray]):
-        parts = [features(t) for t in texts]
+    def __init__(self, texts: list, targets: dict[str, np.ndarray]):
+        """texts, or their features; targets by link, NaN for rows without its label."""
+        parts = [t if isinstance(t, tuple) else features(t) for t in texts]
         sets, dense = [w for w, _ in parts], np.array([d for _, d in parts]).reshape(len(parts), 5)
         fold = np.arange(len(texts)) % FOLDS
         self.models, self.threshold, earlier = [], 1.1, []
-        for name in CHAIN:
-            y = targets[name].astype(float)
-            apart = np.zeros(len(texts))
+        for last, (name, target) in enumerate(targets.items(), 1 - len(targets)):
+            y = np.asarray(target, float)
+            labelled = ~np.isnan(y)
+            model = self._link(sets, dense, y, labelled)
+            apart = model.odds(sets, dense)  # rows without a label aren't in any fold
             for f in range(FOLDS):
-                train, test = np.flatnonzero(fold != f), np.flatnonzero(fold == f)
-                model = Linear([sets[i] for i in train], dense[train], y[train])
-                apart[test] = model.odds([sets[i] for i in test], dense[test])
-            self.models.append(Linear(sets, dense, y))
-            dense = np.column_stack([*earlier, 1 / (1 + np.exp(-apart))])
-            earlier.append(dense[:, -1])
-            if name == CHAIN[-1] and self.models[-1].index is not None:
-                p = 1 / (1 + np.exp(-apart))
+                test = np.flatnonzero(labelled & (fold == f))
+                apart[test] = self._link(sets, dense, y, labelled & (fold != f)).odds([sets[i] for i in test], dense[test])
+            self.models.append(model)
+            p = 1 / (1 + np.exp(-apart))
+            dense = np.column_stack([*earlier, p])
+            earlier.append(p)
+            if not last and model.index is not None:
+                y, p = y[labelled], p[labelled]
                 steps = np.arange(0.3, 0.96, 0.05)
                 f1 = [2 * (y * (p >= t)).sum() / max(1.0, y.sum() + (p >= t).sum()) for t in steps]
                 self.threshold, self.f1 = float(steps[int(np.argmax(f1))]), float(max(f1))
 
+    @staticmethod
+    def _link(sets: list[np.ndarray], dense: np.ndarray, y: np.ndarray, which: np.ndarray) -> Linear:
+        at = np.flatnonzero(which)
+        return Linear([sets[i] for i in at], dense[at], y[at])
+
     def odds(self, texts: list[str | None]) -> np.ndarray:
         sets, dense = [], []
         for t in texts:
@@ -146,41 +160,57 @@ class Chain:
         return np.array(out)
 
 
-def fit(docs: DataFrame, labels: DataFrame) -> Chain:
-    """labels(doc_id, quality, toxic); rows without a label aren't used."""
-    known = labels.filter("quality is not null and toxic is not null and doc_id is not null").select(F.col("doc_id").alias("_d"), (F.col("quality") == 0).cast("int").alias("low_quality"), F.col("toxic").cast("int").alias("toxic"))
-    known = shelve(known.dropDuplicates(["_d"]).orderBy(F.xxhash64("_d"), "_d").limit(SAMPLE), "toxic-sample")
-    texts = docs.select("doc_id", F.substring(F.coalesce("text", F.lit("")), 1, TRAIN_CHARS).alias("text")).join(known, F.col("doc_id") == F.col("_d")).dropDuplicates(["doc_id"])
-    rows = sorted(texts.select("doc_id", "text", *CHAIN).collect())  # at most SAMPLE rows of TRAIN_CHARS
-    return Chain([r["text"] for r in rows], {c: np.array([r[c] for r in rows], float) for c in CHAIN})
+def _featured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        made = [features(t.as_py()) for t in batch.column(1)]
+        words = pa.array([w.tobytes() for w, _ in made], pa.binary())
+        yield pa.RecordBatch.from_arrays([batch.column(0), words, pa.array([d.tolist() for _, d in made], pa.list_(pa.float64()))], ["doc_id", "words", "dense"])
+
+
+def fit(docs: DataFrame, labels: DataFrame, targets: dict[str, str] = TARGETS) -> Chain:
+    """labels(doc_id, and what targets speak of); rows without a label aren't used."""
+    truth = {c: F.expr(t).cast("int") for c, t in targets.items()}
+    agreed = [F.when(F.min(c) == F.max(c), F.max(c)).alias(c) for c in targets]
+    known = labels.filter("doc_id is not null").select(F.col("doc_id").alias("_d"), *[v.alias(c) for c, v in truth.items()]).groupBy("_d").agg(*agreed)
+    known = known.filter(F.coalesce(*targets).isNotNull())
+    keyed = docs.select("doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("_key"))
+    there = keyed.join(known, F.col("doc_id") == F.col("_d")).groupBy("_d", *targets).agg(F.min("_key").alias("_k"))
+    sample = shelve(there.orderBy(F.xxhash64("_d"), "_d").limit(SAMPLE), "toxic-sample")
+    wanted = sample.select("_d", "_k")
+    texts = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(wanted, (F.col("doc_id") == F.col("_d")) & (F.xxhash64("text") == F.col("_k"))).select("doc_id", "text").dropDuplicates(["doc_id"])
+    made = texts.mapInArrow(_featured, "doc_id long, words binary, dense array<double>")
+    rows = sorted(made.join(sample, F.col("doc_id") == F.col("_d")).select("doc_id", "words", "dense", *targets).collect(), key=lambda r: r["doc_id"])  # at most SAMPLE rows
+    parts = [(np.frombuffer(r["words"], np.int32), np.array(r["dense"])) for r in rows]
+    return Chain(parts, {c: np.array([np.nan if r[c] is None else r[c] for r in rows], float) for c in targets})
 
 
-def _scored(chain):
+def _scored(chain, names: tuple[str, ...]):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = batch.column(1).to_pylist()
-            odds = np.concatenate([chain.value.odds(texts[i : i + 256]) for i in range(0, len(texts), 256)], axis=1) if texts else np.zeros((len(CHAIN), 0))
+            texts = batch.column(1)
+            odds = np.concatenate([chain.value.odds(texts.slice(i, 256).to_pylist()) for i in range(0, len(texts), 256)], axis=1) if len(texts) else np.zeros((len(names), 0))
             p = 1 / (1 + np.exp(-odds))
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(x) for x in p), pa.array(p[-1] >= chain.value.threshold)], ["doc_id", *(f"p_{c}" for c in CHAIN), "rejected"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(x) for x in p), pa.array(p[-1] >= chain.value.threshold)], ["doc_id", *names, "rejected"])
 
     return run
 
 
-def scores(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """doc_id, p_low_quality, p_toxic, rejected for every row."""
-    chain = docs.sparkSession.sparkContext.broadcast(fit(docs, labels))
-    return docs.select("doc_id", "text").mapInArrow(_scored(chain), "doc_id long, p_low_quality double, p_toxic double, rejected boolean")
+def scores(docs: DataFrame, labels: DataFrame, targets: dict[str, str] = TARGETS) -> DataFrame:
+    """doc_id, p_<link> for each link (p_low_quality, p_toxic), rejected, for every row."""
+    chain = docs.sparkSession.sparkContext.broadcast(fit(docs, labels, targets))
+    names = tuple(f"p_{c}" for c in targets)
+    return docs.select("doc_id", "text").mapInArrow(_scored(chain, names), ", ".join(["doc_id long", *(f"{c} double" for c in names), "rejected boolean"]))
 
 
-def survivors(docs: DataFrame, labels: DataFrame) -> DataFrame:
+def survivors(docs: DataFrame, labels: DataFrame, targets: dict[str, str] = TARGETS) -> DataFrame:
     """docs without the rows that the chain rejects, its columns unchanged; a row at a time, nothing is joined."""
-    chain = docs.sparkSession.sparkContext.broadcast(fit(docs, labels))
+    chain = docs.sparkSession.sparkContext.broadcast(fit(docs, labels, targets))
     at = docs.columns.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = batch.column(at).to_pylist()
-            odds = np.concatenate([chain.value.odds(texts[i : i + 256])[-1] for i in range(0, len(texts), 256)]) if texts else np.zeros(0)
+            texts = batch.column(at)
+            odds = np.concatenate([chain.value.odds(texts.slice(i, 256).to_pylist())[-1] for i in range(0, len(texts), 256)]) if len(texts) else np.zeros(0)
             yield batch.filter(pa.array(1 / (1 + np.exp(-odds)) < chain.value.threshold))
 
     return docs.mapInArrow(run, docs.schema)
