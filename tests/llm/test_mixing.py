@@ -1,7 +1,9 @@
 import hashlib
 import re
+from collections import Counter
 
 import pytest
+import xxhash
 from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
@@ -31,9 +33,22 @@ def filled(sizes, share=1.5, cap=2.0):
     return target
 
 
+def named(rows):
+    """What is hashed: the id; for null and repeated ids also the text's hash and a running number of equal rows."""
+    ids, seen, out = Counter(d for d, _, _ in rows), Counter(), []
+    for d, t, s in rows:
+        name = "" if d is None else str(d)
+        if d is None or ids[d] > 1:
+            seen[d, t, s] += 1
+            key = 42 if t is None else xxhash.xxh64_intdigest(t.encode(), seed=42)
+            name = f"{name}/{key - 2**64 if key >= 2**63 else key}/{seen[d, t, s]}"
+        out.append(name)
+    return out
+
+
 def brute(rows):
     """rows (doc_id, text, source) -> {(doc_id): (size, source_size, target, taken)} by sorting."""
-    each = [(d, len(re.findall(r"[^\x20\x09-\x0D]+", t or "")), s, int(hashlib.md5(("" if d is None else str(d)).encode()).hexdigest()[:9], 16)) for d, t, s in rows]
+    each = [(d, len(re.findall(r"[^\x20\x09-\x0D]+", t or "")), s, int(hashlib.md5(name.encode()).hexdigest()[:9], 16)) for (d, t, s), name in zip(rows, named(rows), strict=True)]
     sources = sorted({s for _, _, s, _ in each}, key=lambda s: (s is None, (s or "").encode()))
     sizes = [sum(n for _, n, s, _ in each if s == x) for x in sources]
     out = []
@@ -88,3 +103,23 @@ def test_water_fill(spark, sizes):
     rows = {r["source"]: r["target"] for r in mixing.water_fill(totals).collect()}
     for i, target in enumerate(filled(sizes)):
         assert rows[f"s{i}"] == pytest.approx(target, abs=1e-6)
+
+
+def test_null_and_repeated_ids_have_fates_of_their_own(spark):
+    """Taken words come near the target in bulk, rows agree between runs, and the rows of the mix are those it counts."""
+    words = lambda i: " ".join(["w"] * (1 + i % 9))
+    rows = [(None, f"{words(i)} t{i}", "en", "a") for i in range(500)] + [(7, words(i), "en", "a") for i in range(400)] + [(1000 + i, words(i), "en", "b") for i in range(300)]
+    rows += [(None, None, "en", "b"), (7, "", "en", None)]
+    df = frame(spark, rows)
+    key = lambda df: sorted((str(r["doc_id"]), r["size"], r["source_size"], r["target"], r["taken"], r["copies"]) for r in df.collect())
+    got = key(mixing.mix(df))
+    assert got == key(mixing.mix(frame(spark, rows[::-1]).repartition(5)))
+    by_target = {}
+    for _, size, _, target, taken, _ in got:
+        assert taken <= 2 * size
+        by_target[target] = by_target.get(target, 0) + taken
+    assert all(abs(taken - target) <= 10 for target, taken in by_target.items())
+    made = mixing.mixed_rows(df)
+    assert made.columns == df.columns
+    counted = sorted((str(r["doc_id"]), r["size"]) for r in mixing.mix(df).collect() for _ in range(r["copies"]))
+    assert sorted((str(r["doc_id"]), len((r["text"] or "").split())) for r in made.collect()) == counted
