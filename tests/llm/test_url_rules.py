@@ -1,4 +1,5 @@
 import re
+import time
 from collections import Counter
 from itertools import combinations
 
@@ -65,3 +66,35 @@ def test_degenerate_tables(spark):
     assert url_rules.judge(pages(spark, [])).count() == 0
     assert [r["verdict"] for r in url_rules.judge(pages(spark, ["http://a.com/en/1", None])).collect()] == ["allow", "allow"]
     assert url_rules.judge(pages(spark, ["http://a.net/1"] * 50)).filter("verdict = 'block'").count() == 50
+
+
+def best_rule(own, labelled, support, confidence):
+    """The best rule over any choice of a page's tokens, through the sets of labelled pages that choices lead to."""
+    where = {t: frozenset(i for i, (x, _) in enumerate(labelled) if t in x) for t in own}
+    sets = set()
+    for t in own:
+        sets |= {where[t]} | {s & where[t] for s in sets}
+    found = []
+    for s in sets:
+        for verdict in ("allow", "block"):
+            k = sum(labelled[i][1] == verdict for i in s)
+            if k and k >= support * len(labelled) and k / len(s) >= confidence:
+                found.append((k / len(s), k / len(labelled), sum(s <= where[t] for t in own), verdict == "allow"))
+    return max(found, default=None)
+
+
+def test_long_shared_paths(spark):
+    """Thirty steps that pages share, some of them only by some pages: as brute force has it, and in seconds."""
+    steps = "/".join(f"step{c}" for c in "abcdefghijklmnopqrstuvwxyzABCD")
+    urls = [f"http://{'x' if i % 3 else 'y'}.{'net' if i % 2 else 'org'}/fr/{steps}/{'odd' if i % 5 == 0 else 'even'}" for i in range(60)]
+    urls += [f"http://z.com/{steps}/odd", f"http://x.com/{'/'.join(steps.split('/')[:9])}", "http://y.com/even", "http://q.com/none", f"http://w.com/fr/{steps.upper()}/even/x"]
+    start = time.monotonic()
+    got = {r["page_id"]: (r["verdict"], r["confidence"]) for r in url_rules.judge(pages(spark, urls), confidence=0.5).collect()}
+    assert time.monotonic() - start < 120
+    rows = {r["page_id"]: r["t"] for r in pages(spark, urls).select("page_id", url_rules.tokens(url_rules.host_of(F.col("url")), url_rules.path_of(F.col("url"))).alias("t")).collect()}
+    labelled = [(set(rows[i]), stated(*parts(u))[0]) for i, u in enumerate(urls) if stated(*parts(u))]
+    assert len(labelled) == 60
+    for i, u in enumerate(urls):
+        if not stated(*parts(u)):
+            best = best_rule(rows[i], labelled, url_rules.SUPPORT, 0.5)
+            assert got[i] == (("allow" if best[3] else "block") if best else "allow", best and best[0])
