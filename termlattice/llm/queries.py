@@ -51,10 +51,14 @@ def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """documents have no path: a tree of sources and id ranges of 64 stands in, where short texts are licence files."""
-    docs = table(spark, sf_dir, "documents")
-    path = F.concat_ws("/", F.coalesce("source", F.lit("none")), F.floor(F.col("doc_id") / 64).cast("string"), F.concat(F.col("doc_id").cast("string"), F.lit(".txt")))
-    return licenses.scan(docs.select("doc_id", path.alias("path"), "text"), F.length("text") <= 600)
+    """Pages have real paths: directories are hosts and the steps of their paths."""
+    return licenses.scan_pages(table(spark, sf_dir, "pages"))
+
+
+def op10_licences_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """documents have no path, so a document has its own licence or none."""
+    docs = table(spark, sf_dir, "documents").select("doc_id", F.lit(None).cast("string").alias("path"), "text")
+    return licenses.scan(docs).select("doc_id", "licence", "score")
 
 
 QUERIES = {f.__name__: f for f in (
@@ -69,6 +73,7 @@ QUERIES = {f.__name__: f for f in (
         op8_fingerprints,
         op9_toxicity,
         op10_licences,
+        op10_licences_documents,
     )}
 
 ORACLES = {
