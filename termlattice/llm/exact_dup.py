@@ -6,7 +6,9 @@ chunk's length and SHA-256, by which an identifier is verified to stand for one
 identifier found to be shared by different chunks are compared by SHA-256 as well.
 
 Edge cases: null counts as the empty text, whose recipe is the empty list; of equal texts the row with the largest
-doc_id stays (null lowest; of repeated rows with that doc_id one, by a row number fixed when the recipes are written).
+doc_id stays (null lowest; of repeated rows with that doc_id one, by a row number fixed when the recipes are written); very
+long texts are read whole; columns beside doc_id and text, whatever their names, are not read, and survivors() returns them
+unchanged.
 """
 
 from __future__ import annotations
