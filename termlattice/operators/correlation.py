@@ -60,8 +60,13 @@ def rho(n: int, moments: DataFrame) -> DataFrame:
     return pairs.select("term_a", "term_b", value.alias("rho"), (value.isNotNull() & (count * F.col("q") - F.col("la") * F.col("lb") > 0)).alias("positive"))
 
 
-def table(tf: DataFrame, n: int, min_df: int = 1) -> DataFrame:
-    """Correlations of all pairs that occur together, for terms in at least min_df documents: an offline job."""
+def table(tf: DataFrame, n: int, min_df: int, every: bool = False) -> DataFrame:
+    """Correlations of all pairs that occur together, for terms in at least min_df documents: an offline job.
+
+    A document makes a pair of each two of its kept terms, so min_df must keep rare terms out; every allows all of them, for
+    small collections."""
+    if min_df < 2 and not every:
+        raise ValueError("min_df below 2 keeps every term, and pairs grow with the square of a document's terms; say every=True for a small collection")
     common = tf.groupBy("term").agg(F.count(F.lit(1)).alias("df")).filter(F.col("df") >= min_df)
     return rho(n, one_pass(tf, common))
 

@@ -14,6 +14,7 @@ from itertools import combinations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..schemas import settle
 from . import correlation, lattice
 
 ENGINES = ("array", "join", "mask", "grouping_sets")
@@ -61,24 +62,27 @@ def _joined(vtab: DataFrame, level: int, by, weight, pairs: DataFrame | None) ->
 
 
 def _masked(vtab: DataFrame, level: int, measure: str, min_freq: int, by, weight) -> DataFrame:
-    """Documents collapse to at most 2 ** k distinct sets of terms before anything is enumerated. min_sum: one set for
-    each frequency j, of the terms that reach j, added up over j."""
+    """Documents collapse to at most 2 ** k distinct sets of terms before anything is enumerated. min_sum: a document has a set
+    for each of its at most k different frequencies."""
     names = sorted(r["term"] for r in vtab.select("term").distinct().collect())  # k keywords
     if len(names) > 62:
         raise ValueError("the mask engine holds at most 62 keywords")
     bit = F.element_at(F.create_map(*[x for i, t in enumerate(names) for x in (F.lit(t), F.lit(1 << i).cast("long"))]), F.col("term")) if names else F.lit(0).cast("long")
     extra = [*by, *([weight] if weight else [])]
+    times = F.col(weight) if weight else F.lit(1)
+    rows = vtab.filter(F.col("v") >= min_freq).select("doc_id", *extra, bit.alias("bit"), F.col("v").cast("long").alias("v"))
     if measure == "min_sum":
-        spread = vtab.select("doc_id", *extra, bit.alias("bit"), F.explode(F.sequence(F.lit(1).cast("long"), F.col("v").cast("long"))).alias("j"))
-        # a set's smallest frequency m adds m if it reaches min_freq: once at each j above it, min_freq times at j = min_freq
-        spread = spread.filter(F.col("j") >= min_freq)
-        share = F.when(F.col("j") == min_freq, F.lit(min_freq)).otherwise(1)
+        # at each different frequency of a document the terms that reach it, counted by the step from the one below; the lowest
+        # counts whole. A set adds up to its smallest frequency, and at the lowest its document counts once
+        held = rows.groupBy("doc_id", *extra).agg(F.collect_list(F.struct("v", "bit")).alias("t"))
+        held = held.withColumn("steps", F.array_sort(F.array_distinct(F.transform("t", lambda x: x["v"]))))
+        reach = lambda j: F.aggregate(F.filter("t", lambda x: x["v"] >= j), F.lit(0).cast("long"), lambda acc, x: acc.bitwiseOR(x["bit"]))
+        below = lambda i: F.when(i == 0, F.lit(0).cast("long")).otherwise(F.get("steps", i - 1))
+        step = lambda j, i: F.struct(reach(j).alias("mask"), (j - below(i)).alias("share"), (i == 0).cast("int").alias("first"))
+        masks = held.select(*extra, F.inline(F.transform("steps", step)))
     else:
-        spread = vtab.filter(F.col("v") >= min_freq).select("doc_id", *extra, bit.alias("bit"), F.lit(min_freq).cast("long").alias("j"))
-        share = F.lit(1)
-    times = F.col(weight) if weight else F.lit(1)
-    masks = spread.groupBy("doc_id", *extra, "j").agg(F.bit_or("bit").alias("mask"))
-    counted = masks.groupBy(*by, "mask").agg(F.sum(share * times).alias("amount"), F.sum(F.when(F.col("j") == min_freq, times).otherwise(0)).alias("docs"))
+        masks = rows.groupBy("doc_id", *extra).agg(F.bit_or("bit").alias("mask")).withColumns({"share": F.lit(1), "first": F.lit(1)})
+    counted = masks.groupBy(*by, "mask").agg(F.sum(F.col("share") * times).alias("amount"), F.sum(F.col("first") * times).alias("docs"))
     ordered = F.array(*[F.lit(t) for t in names]) if names else F.array().cast("array<string>")
     terms = F.filter(F.transform(ordered, lambda t: F.when(F.col("mask").bitwiseAND(F.element_at(F.create_map(*[x for i, n in enumerate(names) for x in (F.lit(n), F.lit(1 << i).cast("long"))]), t)) != 0, t)) if names else ordered, lambda t: t.isNotNull())
     cells = counted.select(*by, "amount", "docs", F.explode(lattice.combos(terms, level)).alias("combo"))
@@ -130,7 +134,7 @@ def lattice_levels(vtab: DataFrame, levels: Sequence[int], direction: str = "bot
     skipping = direction == "top_down" and options.get("corr_rule") == "all_pairs"
     for n in sorted(levels, reverse=direction == "top_down"):
         if skipping and before is not None:
-            every = level(vtab, n, **options | {"corr_rule": "none"}).filter(F.col("score") >= min_score)
+            every = settle(level(vtab, n, **options | {"corr_rule": "none"}).filter(F.col("score") >= min_score), f"cube-every-{n}")
             known = before.select(F.explode(lattice.combos(F.col("combo"), n)).alias("combo")).distinct()
             tested = correlation.valid_sets(every.join(known, "combo", "left_anti").select(*every.columns), options["rho"], "all_pairs", options.get("min_rho", 0.0))
             cells = every.join(known, "combo", "left_semi").select(*every.columns).unionByName(tested)
@@ -139,6 +143,8 @@ def lattice_levels(vtab: DataFrame, levels: Sequence[int], direction: str = "bot
         if direction == "bottom_up" and prune and before is not None:
             prefix = before.select(F.col("combo").alias("_p"))
             cells = cells.join(prefix, F.slice("combo", 1, n - 1) == F.col("_p"), "left_semi")
+        if skipping or prune:
+            cells = settle(cells, f"cube-level-{n}")  # the next level reads it again
         before = cells
         out = cells if out is None else out.unionByName(cells)
     return out

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 from collections.abc import Callable
+from statistics import median
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -11,17 +12,16 @@ from pyspark.sql import functions as F
 TIMES = "label string, phase string, seconds double, rows long"
 
 
-def timed(label: str, build: Callable[[], DataFrame], phase: str = "all", repeats: int = 1) -> tuple[str, str, float, int]:
-    """Builds the frame, sends it to the noop sink; the fastest of the repeats, and the rows."""
-    best, rows = None, 0
-    for _ in range(repeats):
+def timed(label: str, build: Callable[[], DataFrame], phase: str = "all", repeats: int = 1, warm: int = 0) -> tuple[str, str, float, int]:
+    """Builds the frame, sends it to the noop sink; the median of the repeats, after warm runs that don't count, and the rows."""
+    took = []
+    for k in range(warm + repeats):
         start = time.perf_counter()
         df = build()
         df.write.format("noop").mode("overwrite").save()
-        took = time.perf_counter() - start
-        best = took if best is None else min(best, took)
-    rows = df.count()
-    return label, phase, best, rows
+        if k >= warm:
+            took.append(time.perf_counter() - start)
+    return label, phase, median(took), df.count()
 
 
 def times_frame(spark: SparkSession, rows: list) -> DataFrame:

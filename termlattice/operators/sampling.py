@@ -77,20 +77,32 @@ def keywords(tf: DataFrame, sampled: DataFrame, k: int, importance: str = "total
 
 
 def run(sampled: DataFrame, tf: DataFrame, k: int, level: int, technique: str = "single", engine: str = "array", post: DataFrame | None = None, delta: int = 5, measure: str = "min_sum", min_support: float = 1, rho: DataFrame | None = None, query=None, corr_rule: str = "none", exclude=None, min_len: int = 1) -> DataFrame:
-    """(sample_id, combo, level, score): the technique on all samples at once, the sample as one more key."""
+    """(sample_id, combo, level, score): the technique on all samples at once, the sample as one more key.
+
+    min_support: of the score for single, of the documents (with their weights) for distance and correlation."""
     kw = keywords(tf, sampled, k, exclude=exclude, min_len=min_len).select("sample_id", "term")
+    if engine not in (*(cube.ENGINES if technique == "single" else ("array",)), "apriori"):
+        raise ValueError(f"the {technique} technique has no engine {engine} on samples")
+    by, last = ("sample_id",), F.col("level") == level
     if technique == "distance":
         rows = post.join(sampled, "doc_id")
+        if engine == "apriori":
+            places = rows.join(kw, ["sample_id", "term"], "left_semi").select("sample_id", "doc_id", "weight", "term", F.col("pos").alias("v"))
+            sets = apriori.near_sets(places, delta, min_support, level, corr_rule, rho, by=by, weight="weight")
+            return sets.filter(last).select("sample_id", F.col("items").alias("combo"), "level", "score")
         cells = matching.distance(rows, kw, level, delta, by=["sample_id"], weight="weight", corr_rule=corr_rule, rho=rho)
-        return cells.select("sample_id", "combo", "level", "score")
+        return cells.filter(F.col("n_docs") >= min_support).select("sample_id", "combo", "level", "score")
     vtab = tf.join(sampled, "doc_id").join(kw, ["sample_id", "term"], "left_semi").select("sample_id", "doc_id", "weight", "term", F.col("f").alias("v"))
     if technique == "correlation":
-        seen = cube.level(vtab, level, by=["sample_id"], weight="weight").select("sample_id", "combo", "level")
+        if engine == "apriori":
+            sets = apriori.correlated_sets(vtab, query, rho, min_support, level, by=by, weight="weight")
+            return sets.filter(last).select("sample_id", F.col("items").alias("combo"), "level", "score")
+        seen = cube.level(vtab, level, by=["sample_id"], weight="weight").filter(F.col("n_docs") >= min_support).select("sample_id", "combo", "level")
         scored = matching.correlation(seen.select("combo", "level").distinct(), query, rho, corr_rule="all_pairs" if corr_rule == "none" else corr_rule)
         return seen.join(scored.select("combo", "score"), "combo").select("sample_id", "combo", "level", "score")
     if engine == "apriori":
-        sets = apriori.frequent_sets(vtab, min_support, level, measure, corr_rule, rho, by=("sample_id",), weight="weight")
-        return sets.filter(F.col("level") == level).select("sample_id", F.col("items").alias("combo"), "level", F.col("support").alias("score"))
+        sets = apriori.frequent_sets(vtab, min_support, level, measure, corr_rule, rho, by=by, weight="weight")
+        return sets.filter(last).select("sample_id", F.col("items").alias("combo"), "level", F.col("support").alias("score"))
     cells = cube.level(vtab, level, measure, engine=engine, by=["sample_id"], weight="weight", corr_rule=corr_rule, rho=rho)
     return cells.filter(F.col("score") >= min_support).select("sample_id", "combo", "level", "score")
 
@@ -122,5 +134,3 @@ def adaptive(ranked: DataFrame, tf: DataFrame, k: int, level: int, most: int, si
             break
         found = n
     return cells, used
-
-

@@ -7,19 +7,28 @@ from collections.abc import Iterable
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..schemas import settle
+
 SCORERS = ("tf_sum", "tf_idf", "bm25", "coverage")
 IMPORTANCE = ("total_f", "doc_freq", "tf_idf", "max_f")
 
 
-def _numbered(scored: DataFrame, d: int | None) -> DataFrame:
-    """First d rows by score, then id, with their rank; the window sees d rows only."""
-    order = [F.col("score").desc(), F.col("doc_id").asc()]
-    best = scored.orderBy(*order).limit(d) if d is not None else scored
-    return best.withColumn("rank", F.row_number().over(Window.orderBy(*order)))
+def _numbered(scored: DataFrame, d: int | None, order: list | None = None) -> DataFrame:
+    """First d rows by score, then id, with their rank; the window sees d rows only. d None: all rows, dealt out by ranges of
+    the order, each numbered by itself and moved on by the rows of the ranges before it."""
+    order = order or [F.col("score").desc(), F.col("doc_id").asc()]
+    if d is not None:
+        return scored.orderBy(*order).limit(d).withColumn("rank", F.row_number().over(Window.orderBy(*order)))
+    ranged = settle(scored.repartitionByRange(*order).withColumn("_range", F.spark_partition_id()), "ranked-ranges")
+    sums = ranged.groupBy("_range").agg(F.count(F.lit(1)).alias("_n"))  # a row for each range
+    before = F.coalesce(F.sum("_n").over(Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    inside = ranged.withColumn("_place", F.row_number().over(Window.partitionBy("_range").orderBy(*order)))
+    numbered = inside.join(sums.select("_range", before.alias("_before")), "_range")
+    return numbered.withColumn("rank", F.col("_before") + F.col("_place")).drop("_range", "_place", "_before")
 
 
 def rank_documents(tf: DataFrame, query: Iterable[str] | None, d: int | None, scorer: str = "tf_sum", match: str = "any", n_docs: int | None = None, k1: float = 1.2, b: float = 0.75) -> DataFrame:
-    """(doc_id, score, rank) of the d best documents. query None: by all their words.
+    """(doc_id, score, rank) of the d best documents; d None: of all that match (rank is then a long). query None: by all their words.
 
     tf may be restricted to the query's terms, save for bm25, which needs document lengths. n_docs: documents of the
     collection, for tf_idf and bm25. Scores that are real numbers are rounded to 6 digits before they are compared."""
@@ -51,8 +60,7 @@ def rank_documents(tf: DataFrame, query: Iterable[str] | None, d: int | None, sc
     if scorer != "coverage":
         return _numbered(grouped.select("doc_id", "score"), d)
     order = [F.col("met").desc(), F.col("total").desc(), F.col("doc_id").asc()]
-    best = grouped.orderBy(*order).limit(d) if d is not None else grouped
-    return best.withColumn("rank", F.row_number().over(Window.orderBy(*order))).select("doc_id", "score", "rank")
+    return _numbered(grouped, d, order).select("doc_id", "score", "rank")
 
 
 def _importance(how: str, weight: str | None = None):

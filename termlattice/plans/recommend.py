@@ -31,6 +31,7 @@ class Options:
     measure: str = "min_sum"
     min_freq: int = 1
     min_score: float = 0.0
+    min_docs: int = 1  # support of Apriori for distance and correlation
     delta: int = 5
     unit: str = "tuples"
     span: str = "range"
@@ -40,9 +41,31 @@ class Options:
     cells_from: str = "lattice"  # or "docs": only sets that the best documents hold
     filter_at: str = "enumerate"
     direction: str = "bottom_up"
+    prune: bool = False  # single, bottom_up: keep a set only if its prefix of the level below was kept
     extra: dict = field(default_factory=dict)
 
 
+def _check(o: Options) -> None:
+    """Options that the technique or the engine can't follow raise, so that nobody gets another engine than the one asked for."""
+    def need(ok: bool, what: str) -> None:
+        if not ok:
+            raise ValueError(what)
+
+    need(o.technique in ("single", "distance", "correlation"), f"unknown technique {o.technique}")
+    need(o.engine in (*cube.ENGINES, "apriori"), f"unknown engine {o.engine}")
+    need(o.direction in ("bottom_up", "top_down"), f"unknown direction {o.direction}")
+    if o.engine == "apriori":
+        need(o.corr_rule in ("none", "all_pairs") and (o.technique != "correlation" or o.corr_rule == "all_pairs"), "Apriori prunes by all_pairs only")
+        need(o.technique != "distance" or (o.unit in ("tuples", "docs") and o.span == "range"), "Apriori counts tuples or documents with span range")
+        need(o.technique != "correlation" or o.cells_from == "docs", "Apriori finds its sets in documents: cells_from must be docs")
+    elif o.technique == "distance":
+        need(o.engine == "array", f"the distance technique has no engine {o.engine}")
+    elif o.technique == "correlation":
+        need(o.engine in (("array",) if o.cells_from == "lattice" else ("array", "join", "mask")), f"the correlation technique has no engine {o.engine} for cells from {o.cells_from}")
+    need(o.min_docs == 1 or (o.engine == "apriori" and o.technique != "single"), "min_docs is the support of Apriori for distance and correlation")
+    need(not o.prune or (o.technique == "single" and o.engine != "apriori" and o.direction == "bottom_up"), "prune goes with the cube, bottom_up")
+
+
 class Session:
     """What one query's steps share: the best documents, their keywords, the correlations.
 
@@ -114,34 +137,50 @@ class Session:
         return self._once("rho", lambda: correlation.table_for(self.frequencies(self.terms()), self.n_docs, None))
 
     def cells(self) -> DataFrame:
+        """Cells of all levels. The cube goes through the lattice in the direction asked for, the others level by level."""
         o, out = self.o, None
-        for n in sorted(o.levels, reverse=o.direction == "top_down"):
+        _check(o)
+        for n in o.levels:
             lattice.guard(o.k + len(self.query or ()), n, o.d)
+        if o.technique == "single" and o.engine != "apriori":
+            vtab = matching.keyword_table("single", self.tf_hat(), self.keywords())
+            found = cube.lattice_levels(vtab, o.levels, o.direction, o.min_score, o.prune, measure=o.measure, min_freq=o.min_freq, corr_rule=o.corr_rule, rho=self._rho_if_asked(), min_rho=o.min_rho, engine=o.engine, filter_at=o.filter_at)
+            return found.select("combo", "level", "score")
+        if o.engine == "apriori":
+            return self._apriori()
+        for n in sorted(o.levels, reverse=o.direction == "top_down"):
             part = self._cells_of(n)
             out = part if out is None else out.unionByName(part)
         return out
 
+    def _rho_if_asked(self) -> DataFrame | None:
+        return self.rho() if self.o.corr_rule != "none" or self.o.technique == "correlation" else None
+
     def _cells_of(self, n: int) -> DataFrame:
-        o = self.o
-        rho = self.rho() if o.corr_rule != "none" or o.technique == "correlation" else None
-        if o.technique == "single":
-            vtab = matching.keyword_table("single", self.tf_hat(), self.keywords())
-            if o.engine == "apriori":
-                rule = o.corr_rule if o.corr_rule == "all_pairs" else "none"
-                sets = apriori.frequent_sets(vtab.filter(F.col("v") >= o.min_freq), max(1, o.min_score), n, o.measure, rule, rho, o.min_rho).filter(F.col("level") == n)
-                return sets.select(F.col("items").alias("combo"), "level", F.col("support").alias("score"))
-            found = cube.level(vtab, n, o.measure, o.min_freq, o.corr_rule, rho, o.min_rho, o.engine, o.filter_at)
-            return found.filter(F.col("score") >= o.min_score).select("combo", "level", "score")
+        o, rho = self.o, self._rho_if_asked()
         if o.technique == "distance":
             found = matching.distance(self.post_hat(), self.keywords(), n, o.delta, o.unit, o.span, o.min_score, o.corr_rule, rho, o.min_rho)
             return found.select("combo", "level", "score")
-        if o.technique == "correlation":
-            if o.cells_from == "lattice":
-                sets = lattice.cells(self.keywords(), [n])
-            else:
-                sets = cube.level(matching.keyword_table("single", self.tf_hat(), self.keywords()), n, engine=o.engine if o.engine in ("array", "join") else "array").select("combo", "level")
-            return matching.correlation(sets, self.query or [], rho, o.min_avg_rho, o.corr_rule, o.min_rho)
-        raise ValueError(f"unknown technique {o.technique}")
+        if o.cells_from == "lattice":
+            sets = lattice.cells(self.keywords(), [n])
+        else:
+            sets = cube.level(matching.keyword_table("single", self.tf_hat(), self.keywords()), n, engine=o.engine).select("combo", "level")
+        return matching.correlation(sets, self.query or [], rho, o.min_avg_rho, o.corr_rule, o.min_rho)
+
+    def _apriori(self) -> DataFrame:
+        """All levels of one level-wise run; min_score is its support for single, min_docs for the other techniques."""
+        o, rho, most = self.o, self._rho_if_asked(), max(self.o.levels)
+        if o.technique == "single":
+            vtab = matching.keyword_table("single", self.tf_hat(), self.keywords()).filter(F.col("v") >= o.min_freq)
+            sets = apriori.frequent_sets(vtab, max(1, o.min_score), most, o.measure, o.corr_rule, rho, o.min_rho).withColumn("score", F.col("support"))
+        elif o.technique == "distance":
+            places = matching.keyword_table("distance", self.post_hat(), self.keywords())
+            sets = apriori.near_sets(places, o.delta, o.min_docs, most, o.corr_rule, rho, o.min_rho)
+            sets = sets.withColumn("score", F.col("score" if o.unit == "tuples" else "support")).filter(F.col("score") >= o.min_score)
+        else:
+            vtab = matching.keyword_table("single", self.tf_hat(), self.keywords())
+            sets = apriori.correlated_sets(vtab, self.query or [], rho, o.min_docs, most, o.min_avg_rho, o.min_rho)
+        return sets.filter(F.col("level").isin(list(o.levels))).select(F.col("items").alias("combo"), "level", "score")
 
     def list(self) -> DataFrame:
         return matching.listed(self.cells(), self.o.top)

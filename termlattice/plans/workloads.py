@@ -85,15 +85,17 @@ def _engine(name: str, vtab: DataFrame, level: int) -> DataFrame:
 RUNS = "engine string, collection string, d long, level int, seconds double, rows long, passes int"
 
 
-def timed_engines(spark, sf_dir, engines=("cube", "apriori"), collections=TIMED, sizes=(10000,), levels=(2, 3), k: int = 5, repeats: int = 1) -> DataFrame:
-    """(engine, collection, d, level, seconds, rows, passes): extraction and computation together, from settled frequencies."""
+def timed_engines(spark, sf_dir, engines=("cube", "apriori"), collections=TIMED, sizes=(10000,), levels=(2, 3), k: int = 5, repeats: int = 1, warm: int = 0) -> DataFrame:
+    """(engine, collection, d, level, seconds, rows, passes): extraction and computation together, from settled frequencies.
+    Medians of repeats after warm runs; d is what the collection has, where it has fewer documents than asked for."""
     rows = []
     for collection in collections:
         whole = Whole(spark, sf_dir, collection, max(sizes), k)
-        for d in sizes:
+        there = whole.tf.select("doc_id").distinct().count()
+        for d in dict.fromkeys(min(x, there) for x in sizes):
             for level in levels:
                 for engine in engines:
-                    _, _, seconds, n = measures.timed(engine, lambda e=engine, d=d, n=level, w=whole: _engine(e, w.restricted(d), n), repeats=repeats)
+                    _, _, seconds, n = measures.timed(engine, lambda e=engine, d=d, n=level, w=whole: _engine(e, w.restricted(d), n), repeats=repeats, warm=warm)
                     rows.append((engine, collection, d, level, seconds, n, measures.passes(engine, level)))
     return spark.createDataFrame(rows, RUNS)
 
@@ -118,52 +120,77 @@ def w9(spark, sf_dir, sizes=SWEEP, **p) -> DataFrame:
     return timed_engines(spark, sf_dir, ("apriori",), ("documents",), sizes, **p)
 
 
-def sampled_engines(spark, sf_dir, engine: str, collections=("documents",), tau: int = 10, size: int = 1000, levels=(2, 3), k: int = 5) -> DataFrame:
+#: The stand-ins of the three timed collections that samples are drawn from.
+SAMPLED = ("turns", "documents", "baskets")
+
+
+def sampled_engines(spark, sf_dir, engine: str, collections=SAMPLED, tau: int = 10, size: int = 1000, levels=(2, 3), k: int = 5, repeats: int = 1, warm: int = 0) -> DataFrame:
+    """The same for tau samples of the first d documents, all in one job."""
     rows = []
     for collection in collections:
         whole = Whole(spark, sf_dir, collection, k=k)
         ranked = settle(whole.ranked(), "sampled-ranked")
+        there = ranked.count()
         for level in levels:
-            def run(n=level):
-                drawn = settle(sampling.weights(sampling.draw(ranked, tau, size)), "sampled-draws")
-                per = sampling.run(drawn, whole.tf, k, n, measure="doc_count", engine={"cube": "array"}.get(engine, engine))
+            def run(n=level, w=whole, r=ranked):
+                drawn = settle(sampling.weights(sampling.draw(r, tau, size)), "sampled-draws")
+                per = sampling.run(drawn, w.tf, k, n, measure="doc_count", engine={"cube": "array"}.get(engine, engine))
                 return sampling.combine(per, "all", tau)
 
-            _, _, seconds, n = measures.timed(engine, run)
-            rows.append((engine, collection, whole.d, level, seconds, n, measures.passes(engine, level)))
+            _, _, seconds, n = measures.timed(engine, run, repeats=repeats, warm=warm)
+            rows.append((engine, collection, there, level, seconds, n, measures.passes(engine, level)))
     return spark.createDataFrame(rows, RUNS)
 
 
 def w10(spark, sf_dir, **p) -> DataFrame:
-    """Cube on ten samples, in one job."""
+    """Cube on ten samples, in one job, every timed collection."""
     return sampled_engines(spark, sf_dir, "cube", **p)
 
 
 def w11(spark, sf_dir, **p) -> DataFrame:
-    """Apriori on ten samples, in one job."""
+    """Apriori on ten samples, in one job, every timed collection."""
     return sampled_engines(spark, sf_dir, "apriori", **p)
 
 
-def accuracy(spark, sf_dir, engine: str, tau: int = 10, size: int = 100, d: int = 1000, k: int = 8, level: int = 2) -> DataFrame:
-    """(i, found, total, pct): how much of the full run's sets the first i samples show."""
-    whole = Whole(spark, sf_dir, "documents", d, k)
-    ranked = settle(whole.ranked(), "accuracy-ranked")
-    full = _engine(engine, whole.restricted(), level)
-    full = full.select((F.col("items") if engine == "apriori" else F.col("combo")).alias("combo"))
-    per = sampling.run(sampling.weights(sampling.draw(ranked, tau, size)), whole.tf, k, level, measure="doc_count", engine="array" if engine == "cube" else engine)
-    return measures.sampling_accuracy(full, settle(per, "accuracy-samples"), tau)
+def accuracy(spark, sf_dir, engine: str, collections=SAMPLED, tau: int = 10, size: int = 1000, d: int = 10000, k: int = 8, levels=(2, 3)) -> DataFrame:
+    """(collection, level, i, found, total, pct): how much of the full run's sets the first i samples show."""
+    out = None
+    for collection in collections:
+        whole = Whole(spark, sf_dir, collection, d, k)
+        ranked = settle(whole.ranked(), "accuracy-ranked")
+        drawn = settle(sampling.weights(sampling.draw(ranked, tau, size)), "accuracy-draws")
+        vtab = settle(whole.restricted(), "accuracy-rows")
+        for level in levels:
+            full = _engine(engine, vtab, level)
+            full = settle(full.select((F.col("items") if engine == "apriori" else F.col("combo")).alias("combo")), "accuracy-full")
+            per = sampling.run(drawn, whole.tf, k, level, measure="doc_count", engine="array" if engine == "cube" else engine)
+            found = measures.sampling_accuracy(full, settle(per.select("sample_id", "combo"), "accuracy-samples"), tau)
+            found = found.select(F.lit(collection).alias("collection"), F.lit(level).alias("level"), "i", "found", "total", "pct")
+            out = found if out is None else out.unionByName(found)
+    return out
 
 
 def w12(spark, sf_dir, **p) -> DataFrame:
-    """Accuracy over samples, cube."""
+    """Accuracy over samples, cube, every timed collection."""
     return accuracy(spark, sf_dir, "cube", **p)
 
 
 def w13(spark, sf_dir, **p) -> DataFrame:
-    """Accuracy over samples, Apriori."""
+    """Accuracy over samples, Apriori, every timed collection."""
     return accuracy(spark, sf_dir, "apriori", **p)
 
 
+def scale_up(spark, sf_dir, tau: int = 10, size: int = 100, d: int = 1000, k: int = 8, level: int = 2) -> DataFrame:
+    """(combo, estimate, score): mean counts over the samples times d / size, beside the counts of all d documents."""
+    whole = Whole(spark, sf_dir, "documents", d, k)
+    ranked = settle(whole.ranked(), "scaled-ranked")
+    vtab = settle(whole.restricted(), "scaled-rows")
+    drawn = settle(sampling.weights(sampling.draw(ranked, tau, size)), "scaled-draws")
+    per = sampling.run(drawn, whole.tf, k, level, measure="doc_count")
+    found = sampling.combine(per, "all", tau, ranked.count() / size).select("combo", F.col("score").alias("estimate"))
+    return found.join(cube.level(vtab, level, "doc_count").select("combo", "score"), "combo", "full").select("combo", "estimate", "score")
+
+
 def w14(spark, sf_dir, collection: str = "documents", d: int = 10000, k: int = 5) -> DataFrame:
     """Extraction of the restricted frequencies apart from the engines."""
     whole = Whole(spark, sf_dir, collection, d, k)

@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+import uuid
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .. import sources
 from ..operators import apriori, corpus, correlation, cube, lattice, matching, measures, sampling, select
 from ..plans import workloads
 from ..plans.recommend import Session
-from ..schemas import settle
+from ..schemas import settle, shared_folder
 from . import sql as S
 
 FLAG = {workloads.FLAGSHIP: [workloads.FLAGSHIP]}
@@ -52,6 +54,7 @@ CTE = S.query_ctes(FLAG)
 
 query("postings", f"with {S.POST} select doc_id, term, pos::int as pos from post")(lambda s, d: corpus.build_postings(docs(s, d)))
 query("term_freq", f"with {S.POST}, {S.TF} select * from tf")(lambda s, d: corpus.term_freq_in_place(docs(s, d)))
+query("term_freq_summary", f"with {S.POST}, {S.TF} select * from tf")(lambda s, d: corpus.summarize(corpus.build_postings(docs(s, d))))
 query("term_sets", f"with {S.POST} select doc_id, string_agg(term, ' ' order by term) as terms from (select distinct doc_id, term from post) group by 1")(
     lambda s, d: corpus.term_sets(corpus.term_freq(docs(s, d))).select("doc_id", F.array_join("terms", " ").alias("terms"))
 )
@@ -83,7 +86,7 @@ select string_agg(t, ', ' order by t) as combination, count(*)::int as level fro
 query("lattice_sizes", "select k::int as k, l::int as level, (case l when 1 then k when 2 then k * (k - 1) / 2 else k * (k - 1) * (k - 2) / 6 end)::bigint as width, (2 ** k - 1)::bigint as cells from range(3, 9) a(k), range(1, 4) b(l)")(
     lambda s, d: s.createDataFrame([(k, n, lattice.width(k, n), lattice.size(k)) for k in range(3, 9) for n in range(1, 4)], "k int, level int, width long, cells long")
 )
-query("restricted_tf", f"with {CTE} select doc_id, term, f from th")(lambda s, d: corpus.restrict((x := session(s, d)).tf_hat(), None, x.keywords()).select("doc_id", "term", "f"))
+query("restricted_tf", f"with {S.once(CTE, 'post', 'tf', 'ranked', 'hat', 'kw')} select doc_id, term, f from hat where term in (select term from kw)")(lambda s, d: corpus.restrict((x := session(s, d)).tf_hat(), None, x.keywords()).select("doc_id", "term", "f"))
 query("keyword_table_distance", f"with {CTE} select doc_id, term, pos::int as v from ph")(lambda s, d: matching.keyword_table("distance", (x := session(s, d)).post_hat(), x.keywords()))
 query("keyword_table_correlation", f"""with {CTE}, both_ways as (select ta as x, tb as y, rho from rho union all select tb, ta, rho from rho)
 select t.doc_id, t.term, round(b.rho, 6) as v from th t left join both_ways b on b.x = t.term and b.y = t.query""")(
@@ -176,6 +179,9 @@ query("single_match_l2", S.listed(S.SINGLE2, CTE))(lambda s, d: shown(session(s,
 query("single_match_l3", S.listed(S.SINGLE3, CTE))(lambda s, d: shown(session(s, d, levels=(3,)).list()))
 query("single_match_doc_count", S.listed(S.SINGLE2.replace("sum(least(a.f, b.f))::double", "count(*)::double"), CTE))(lambda s, d: shown(session(s, d, measure="doc_count").list()))
 query("single_match_threshold", S.listed(S.SINGLE2.replace("group by 1, 2)", "and least(a.f, b.f) >= 2 group by 1, 2 having sum(least(a.f, b.f)) >= 20)"), CTE, None))(lambda s, d: shown(session(s, d, min_freq=2, min_score=20.0, top=None).list()))
+_BOTH = f"{S.SINGLE2.replace('cells as', 'c2 as')}, {S.SINGLE3.replace('cells as', 'c3 as')}, cells as (select * from c2 union all select * from c3)"
+for _way in ("bottom_up", "top_down"):
+    query(f"single_match_levels_{_way}", S.listed(_BOTH, S.query_ctes(TION)))(lambda s, d, w=_way: shown(session(s, d, ["tion"], levels=(2, 3), direction=w).list()))
 query("single_match_two_terms", S.listed(S.SINGLE2, S.query_ctes(TWO)))(lambda s, d: shown(session(s, d, TWO["thintion that"]).list()))
 query("single_match_correlation_bites", S.listed(S.SINGLE2, _TION))(lambda s, d: shown(session(s, d, ["tion"]).list()))
 query("distance_l2", S.listed(S.DISTANCE2, CTE))(lambda s, d: shown(session(s, d, technique="distance").list()))
@@ -193,7 +199,16 @@ cells as (select r.query, least(x.term, y.term) || ', ' || greatest(x.term, y.te
   join ph p on p.doc_id = x.doc_id and p.term = x.term join (select distinct query from qs) r on true join rho on ta = least(x.term, y.term) and tb = greatest(x.term, y.term)
   where num > 0 and exists (select 1 from ph o where o.doc_id = x.doc_id and o.term = y.term and abs(o.pos - p.pos) <= 5) group by 1, 2)"""
 query("distance_anchor", S.listed(_ANCHOR, CTE))(lambda s, d: shown(session(s, d, technique="distance", unit="anchor").list()))
-query("distance_windows")(lambda s, d: shown(session(s, d, technique="distance", unit="windows").list()))
+_WINDOWS = f"""ev as materialized (select doc_id, x.term as ta, y.term as tb, pos, p.term = x.term as is_a, row_number() over (partition by doc_id, x.term, y.term order by pos) as k from kw x join kw y on x.term < y.term join ph p on p.term in (x.term, y.term)),
+walk(doc_id, ta, tb, k, la, lb, n) as (select distinct doc_id, ta, tb, 0::bigint, null::bigint, null::bigint, 0 from ev
+  union all select doc_id, ta, tb, k, case when met then null else la end, case when met then null else lb end, n + met::int
+  from (select *, coalesce(la >= pos - {S.DELTA} and lb >= pos - {S.DELTA}, false) as met
+    from (select w.doc_id, w.ta, w.tb, e.k, e.pos, case when is_a then e.pos else la end as la, case when is_a then lb else e.pos end as lb, n from walk w join ev e on e.doc_id = w.doc_id and e.ta = w.ta and e.tb = w.tb and e.k = w.k + 1))),
+found as (select doc_id, ta, tb, max(n) as n from walk group by 1, 2, 3)"""
+_WINDOWED = f"{_WINDOWS}, cells as (select (select any_value(query) from qs) as query, f.ta || ', ' || f.tb as combination, sum(n)::double as score, count(*) as n_docs from found f join rho r on r.ta = f.ta and r.tb = f.tb where num > 0 and n > 0 group by 1, 2)"
+WALKED = S.once(CTE, "post", "tf", "ranked", "hat", "kw", "ph").replace("post as", "recursive post as", 1)
+WINDOWS_SQL = f"with {WALKED}, {_WINDOWS} select ta || ', ' || tb as combination, sum(n)::double as score from found where n > 0 group by 1"
+query("distance_windows", S.listed(_WINDOWED, WALKED))(lambda s, d: shown(session(s, d, technique="distance", unit="windows").list()))
 query("correlation_match", S.listed(S.CORRELATION2, CTE))(lambda s, d: shown(session(s, d, technique="correlation").list()))
 query("correlation_match_two_terms", S.listed(S.CORRELATION2, S.query_ctes(TWO)))(lambda s, d: shown(session(s, d, TWO["thintion that"], technique="correlation").list()))
 query("correlation_match_without_query", S.listed(S.CORRELATION2.replace("select query, term from kw union select query, term from qs", "select query, term from kw"), CTE))(
@@ -264,6 +279,37 @@ def _apriori_correlated(s, d):
     return _items(apriori.frequent_sets(matching.keyword_table("single", x.tf_hat(), x.keywords()), 5, 2, corr_rule="all_pairs", rho=x.rho()))
 
 
+_CORR3 = " and ".join(f"(select num from rho where ta = split_part(combination, ', ', {i}) and tb = split_part(combination, ', ', {j})) > 0" for i, j in ((1, 2), (1, 3), (2, 3)))
+
+
+@query("apriori_correlated_l3", _TIONA + f"select combination, level, support from s where support >= 5 and level = 3 and {_CORR3}")
+def _apriori_correlated3(s, d):
+    x = session(s, d, ["tion"])
+    found = apriori.frequent_sets(matching.keyword_table("single", x.tf_hat(), x.keywords()), 5, 3, corr_rule="all_pairs", rho=x.rho())
+    return _items(found.filter("level = 3"))
+
+
+_NEAR = f"with {CTE}, {S.DISTANCE2.replace('cells as', 'c2 as')}, {_D3.format('greatest(a.pos, b.pos, c.pos) - least(a.pos, b.pos, c.pos) <= 5').replace('cells as', 'c3 as')} select combination, 2 as level, n_docs::double as support, score from c2 where n_docs >= 3 union all select combination, 3, n_docs::double, score from c3 where n_docs >= 3"
+
+
+@query("apriori_distance", _NEAR)
+def _apriori_distance(s, d):
+    """Sets of at least three documents, as the cube's distance cells with so many."""
+    x = session(s, d)
+    found = apriori.near_sets(matching.keyword_table("distance", x.post_hat(), x.keywords()), 5, 3, 3, "all_pairs", x.rho())
+    return found.filter("level > 1").select(F.array_join("items", ", ").alias("combination"), "level", "support", "score")
+
+
+@query("apriori_correlation", f"with {CTE}, {S.CORRELATION2}, held as (select a.term || ', ' || b.term as combination, count(*)::double as support from hat a join hat b on a.doc_id = b.doc_id and a.term < b.term where a.term in (select term from cand) and b.term in (select term from cand) group by 1) select combination, 2 as level, support, score from cells join held using (combination) where support >= 3")
+def _apriori_correlation(s, d):
+    """Sets with the query in them that at least three documents hold, as the correlation technique scores them."""
+    x = session(s, d, technique="correlation")
+    found = apriori.correlated_sets(matching.keyword_table("single", x.tf_hat(), x.keywords()), x.query, x.rho(), 3, 2)
+    return found.select(F.array_join("items", ", ").alias("combination"), "level", "support", "score")
+
+
+query("apriori_facade_distance", S.listed(S.DISTANCE2, CTE))(lambda s, d: shown(session(s, d, technique="distance", engine="apriori").list()))
+query("apriori_facade_correlation", ORACLES["correlation_match_from_docs"])(lambda s, d: shown(session(s, d, technique="correlation", cells_from="docs", engine="apriori").list()))
 query("apriori_rules", f"""{_APRIORI(_AC)}, f as (select * from s where support >= 5 and level <= 2), n as (select count(*)::double as n from ranked)
 select l.combination as lhs, r.combination as rhs, f.support, round(f.support / l.support, 6) as confidence, round(f.support * n / (l.support * r.support), 6) as lift
 from f join f l on l.level = 1 and f.level = 2 and l.combination in (split_part(f.combination, ', ', 1), split_part(f.combination, ', ', 2)) join f r on r.level = 1 and r.combination in (split_part(f.combination, ', ', 1), split_part(f.combination, ', ', 2)) and r.combination <> l.combination cross join n""")(
@@ -314,11 +360,19 @@ select sample_id, a.term || ', ' || b.term as combination, sum(a.weight)::double
 @query("sample_correlation", f"""with {CTE.replace("terms as (select term from kw union", "terms as (select term from imp union")}, {S.draws(TAU, SIZE, _M)}, {_SKW}, {_SCELLS.format(_WSUM)}, both_ways as (select ta as x, tb as y, rho from rho union all select tb, ta, rho from rho),
 v as (select x as term, rho as v from both_ways where y = 'thintion')
 select sample_id, combination, round((a.v + b.v) / 2, 6) as score from sc join v a on a.term = split_part(combination, ', ', 1) join v b on b.term = split_part(combination, ', ', 2) join rho on ta = a.term and tb = b.term where num > 0""".replace("terms as (select term from imp union", "terms as (select term from (select term from imp order by importance desc, term limit 60) union"))
-def _sample_correlation(s, d):
+def _sample_correlation(s, d, engine="array"):
     x, drawn = _sampled(s, d)
     names = [r["term"] for r in sampling.keywords(x.tf_hat(), drawn, 8, exclude=x.query, min_len=4).select("term").distinct().collect()]  # samples * k at most
     rho = settle(correlation.table_for(corpus.term_freq(x.docs, only=[*names, *x.query]), x.n_docs, None), "rho")
-    return _percombo(sampling.run(drawn, x.tf_hat(), 8, 2, "correlation", rho=rho, query=x.query, exclude=x.query, min_len=4))
+    return _percombo(sampling.run(drawn, x.tf_hat(), 8, 2, "correlation", engine, rho=rho, query=x.query, exclude=x.query, min_len=4))
+
+
+query("sample_distance_apriori", ORACLES["sample_distance"])(lambda s, d: _percombo(sampling.run((r := _sampled(s, d))[1], r[0].tf_hat(), 8, 2, "distance", "apriori", post=r[0].post_hat(), exclude=r[0].query, min_len=4)))
+
+
+@query("sample_correlation_apriori", ORACLES["sample_correlation"])
+def _sample_correlation_apriori(s, d):
+    return _sample_correlation(s, d, "apriori")
 
 
 _named3 = lambda df: df.select(F.array_join("combo", ", ").alias("combination"), "score", "n_samples")
@@ -394,7 +448,7 @@ def _gain(s, d):
     return measures.gain(full, rows[0].unionByName(rows[1]))
 
 
-@query("work_counters")
+@query("work_counters", f"with {S.once(_TION, 'post', 'tf', 'ranked', 'hat', 'kw', 'th')}, {_PLAIN2.format(_SUM, '').replace('cells as', 'every as')}, {S.SINGLE2}, n as (select (select count(*) from every) as generated, (select count(*) from cells) as kept_corr, (select count(*) from cells where score >= 20) as kept_threshold) select 'cube' as engine, 2 as level, 1 as passes, *, generated - kept_threshold as pruned from n")
 def _counters(s, d):
     x = session(s, d, ["tion"])
     v = matching.keyword_table("single", x.tf_hat(), x.keywords())
@@ -412,14 +466,75 @@ query("wl_w4", ORACLES["overlap_ten_queries"])(lambda s, d: workloads.w4(s, d))
 query("wl_w5", _W5)(lambda s, d: workloads.w5(s, d))
 for _i in (6, 7, 8, 9, 10, 11, 14, 15, 16):
     query(f"wl_w{_i}")(getattr(workloads, f"w{_i}"))
-_WHOLE = f"""with {S.POST}, {S.TF}, rk as (select doc_id, sum(f)::double as score from tf group by 1), ranked as (select doc_id, (row_number() over (order by score desc, doc_id))::int as rank from rk qualify rank <= 1000),
-hat as (select * from tf where doc_id in (select doc_id from ranked)), kw as (select term from hat group by 1 order by sum(f) desc, term limit 8), th as (select * from hat where term in (select term from kw)),
-cells as (select a.term || ', ' || b.term as combination from th a join th b using (doc_id) where a.term < b.term group by 1), {S.draws(10, 100, '(select count(*) from ranked)')},
-skw as (select sample_id, h.term, (row_number() over (partition by sample_id order by sum(h.f * weight) desc, h.term))::int as rank from hat h join wt using (doc_id) group by 1, 2 qualify rank <= 8),
-sth as (select w.sample_id, h.doc_id, h.term from hat h join wt w using (doc_id) join skw k on k.sample_id = w.sample_id and k.term = h.term),
-firsts as (select combination, min(sample_id) as i from (select sample_id, a.term || ', ' || b.term as combination from sth a join sth b using (sample_id, doc_id) where a.term < b.term) group by 1),
-seen as (select i, count(*) as n from cells join firsts using (combination) group by 1),
-acc as (select r.i::int as i, coalesce(sum(n) over (order by r.i), 0)::bigint as found, (select count(*) from cells) as total from range(1, 11) r(i) left join seen using (i))
-select i, found, total, round(100.0::double * found / total, 6) as pct from acc"""
-query("wl_w12", _WHOLE)(workloads.w12)
-query("wl_w13", _WHOLE)(workloads.w13)
+_DRAWN = S.draws(10, 1000, "(select count(*) from ranked)")
+
+
+def _whole(collection: str, d: int) -> str:
+    return f"""with post as (select doc_id, term from ({COLLECTION_SQL[collection]})), tf as materialized (select doc_id, term, count(*)::bigint as f from post group by 1, 2), rk as (select doc_id, sum(f)::double as score from tf group by 1),
+ranked as materialized (select doc_id, (row_number() over (order by score desc, doc_id))::int as rank from rk qualify rank <= {d}), hat as materialized (select * from tf where doc_id in (select doc_id from ranked)),
+kw as materialized (select term from hat group by 1 order by sum(f) desc, term limit 8), th as materialized (select * from hat where term in (select term from kw))"""
+
+
+def _sets(rows: str, level: int, keys: str, agg: str) -> str:
+    """Sets of a level of the rows of a table, grouped by keys (of the first alias) and combination."""
+    names = "abc"[:level]
+    joins = " ".join(f"join {rows} {y} on {' and '.join(f'{x}.{k} = {y}.{k}' for k in ('doc_id', *keys.split()))} and {x}.term < {y}.term" for x, y in zip(names, names[1:], strict=False))
+    combination = " || ', ' || ".join(f"{x}.term" for x in names)
+    return f"select {''.join(f'a.{k}, ' for k in keys.split())}{combination} as combination{agg} from {rows} a {joins} group by {', '.join([*(f'a.{k}' for k in keys.split()), combination])}"
+
+
+_SAMPLED = "skw as materialized (select sample_id, h.term, (row_number() over (partition by sample_id order by sum(h.f * weight) desc, h.term))::int as rank from hat h join wt using (doc_id) group by 1, 2 qualify rank <= 8), sth as materialized (select w.sample_id, w.weight, h.doc_id, h.term from hat h join wt w using (doc_id) join skw k on k.sample_id = w.sample_id and k.term = h.term)"
+
+
+def _accuracies(collection: str, level: int) -> str:
+    return f"""select '{collection}' as collection, {level} as level, i, found, total, round(100.0::double * found / nullif(total, 0), 6) as pct from ({_whole(collection, 10000)},
+cells as materialized ({_sets("th", level, "", "")}), {_DRAWN}, {_SAMPLED}, firsts as (select combination, min(sample_id) as i from ({_sets("sth", level, "sample_id", "")}) group by 1),
+seen as (select i, count(*) as n from cells join firsts using (combination) group by 1)
+select r.i::int as i, coalesce(sum(n) over (order by r.i), 0)::bigint as found, (select count(*) from cells) as total from range(1, 11) r(i) left join seen using (i))"""
+
+
+_FIG3 = " union all ".join(f"({_accuracies(c, n)})" for c in workloads.SAMPLED for n in (2, 3))
+query("wl_w12", _FIG3)(workloads.w12)
+query("wl_w13", _FIG3)(workloads.w13)
+
+
+@query("sample_scale_up", f"""{_whole("documents", 1000)}, cells as ({_sets("th", 2, "", ", count(*)::double as score")}), {S.draws(10, 100, "(select count(*) from ranked)")}, {_SAMPLED},
+sc as ({_sets("sth", 2, "sample_id", ", sum(a.weight)::double as score")}), est as (select combination, round(sum(score) / 10.0::double * ((select count(*) from ranked)::double / 100), 6) as estimate from sc group by 1)
+select combination, estimate, score from est full join cells using (combination)""")
+def _scaled(s, d):
+    return workloads.scale_up(s, d).select(F.array_join("combo", ", ").alias("combination"), "estimate", "score")
+
+
+# --- formats, in and out
+
+FORMATS = ("parquet", "orc", "json", "csv")
+
+
+@query("source_formats", f"select format, count(*) as n, sum(length(text))::bigint as chars from benchmark, unnest({list(FORMATS)}) f(format) group by 1 union all select 'text', 1, max(length(text))::bigint from benchmark where item_id = (select min(item_id) from benchmark)")
+def _formats(s, d):
+    """A collection read from each format; the text format reads whole files as documents."""
+    own = sources.load(s, d, "benchmark").select(F.col("item_id").alias("doc_id"), "text")
+    base = f"{shared_folder(s)}/formats-{uuid.uuid4().hex}"
+    out = None
+    for kind in FORMATS:
+        own.write.format(kind).options(**({"header": True, "escape": '"'} if kind == "csv" else {})).save(f"{base}/{kind}")
+        part = sources.read_docs(s, f"{base}/{kind}", kind).agg(F.lit(kind).alias("format"), F.count(F.lit(1)).alias("n"), F.sum(F.length("text")).alias("chars"))
+        out = part if out is None else out.unionByName(part)
+    own.orderBy("doc_id").limit(1).select("text").coalesce(1).write.option("lineSep", " ").text(f"{base}/text")
+    one = sources.read_docs(s, f"{base}/text", "text").agg(F.lit("text").alias("format"), F.count(F.lit(1)).alias("n"), F.sum(F.length("text") - 1).alias("chars"))
+    return out.unionByName(one)
+
+
+@query("sink_formats", f"with {CTE}, {_PLAIN2.format(_SUM, '')} select format, combination, score from cells, unnest({list(FORMATS)}) f(format)")
+def _sinks(s, d):
+    """Cells written to each format and read back."""
+    cells = settle(cube.level(_vtab(s, d), 2).select("combo", "level", "score"), "sink-cells")
+    base = f"{shared_folder(s)}/sinks-{uuid.uuid4().hex}"
+    out = None
+    for kind in FORMATS:
+        sources.write(cells, f"{base}/{kind}", kind)
+        reader = s.read.schema("combo string, level int, score double" if kind == "csv" else "combo array<string>, level int, score double")
+        back = reader.format(kind).options(**({"header": True, "escape": '"'} if kind == "csv" else {})).load(f"{base}/{kind}")
+        part = back.select(F.lit(kind).alias("format"), (F.col("combo") if kind == "csv" else F.array_join("combo", ", ")).alias("combination"), "score")
+        out = part if out is None else out.unionByName(part)
+    return out

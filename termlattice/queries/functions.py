@@ -10,7 +10,7 @@ from .. import functions as U
 from .. import sources
 from ..operators import corpus, lattice, matching
 from . import sql as S
-from .core import _HTML, CTE, _vtab, session
+from .core import _HTML, CTE, WINDOWS_SQL, _vtab, session
 
 QUERIES, ORACLES = {}, {}
 C, L = F.col, F.lit
@@ -119,8 +119,8 @@ entry(
 entry("udf_u1_python", lambda s, d: t(s, d, "documents").select("doc_id", U.normalize_term("text").alias("term")), r"select doc_id, nullif(regexp_extract(lower(text), '\p{L}+'), '') as term from documents")
 entry("udf_u2_pandas_scalar", lambda s, d: session(s, d).keywords().agg(F.sort_array(F.collect_set("term")).alias("t")).select(F.explode(U.combos_udf(2)("t")).alias("combo")).select(F.array_join("combo", ", ").alias("combination")), f"with {CTE} select a.term || ', ' || b.term as combination from kw a join kw b on a.term < b.term")
 entry("udf_u3_pandas_aggregate", lambda s, d: t(s, d, "lineitem").groupBy("l_returnflag").agg(F.round(U.pair_corr("l_quantity", "l_extendedprice"), 6).alias("r")), "select l_returnflag, round(corr(l_quantity, l_extendedprice), 6) as r from lineitem group by 1")
-entry("udf_u4_apply_in_pandas", lambda s, d: U.windows_per_document(matching.keyword_table("distance", (x := session(s, d)).post_hat(), x.keywords()), 5))
-entry("udf_u4_native_twin", lambda s, d: matching.distance((x := session(s, d)).post_hat(), x.keywords(), 2, 5, "windows").select(F.array_join("combo", ", ").alias("combination"), "score"))
+entry("udf_u4_apply_in_pandas", lambda s, d: U.windows_per_document(matching.keyword_table("distance", (x := session(s, d)).post_hat(), x.keywords()), 5), WINDOWS_SQL)
+entry("udf_u4_native_twin", lambda s, d: matching.distance((x := session(s, d)).post_hat(), x.keywords(), 2, 5, "windows").select(F.array_join("combo", ", ").alias("combination"), "score"), WINDOWS_SQL)
 entry("udf_u5_map_in_pandas", lambda s, d: U.partition_cells(_vtab(s, d), 2), f"with {CTE} select a.term || ', ' || b.term as combination, sum(least(a.f, b.f))::double as score from th a join th b using (doc_id) where a.term < b.term group by 1")
 
 

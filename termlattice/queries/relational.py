@@ -259,8 +259,8 @@ def _observed(s, d) -> DataFrame:
     return s.createDataFrame([(seen.get["n"], kept.count())], "seen long, kept long")
 
 
-entry("rel_r46_observe", _observed)
-entry("rel_r47_layouts", lambda s, d: t(s, d, "orders").repartition(6, "o_custkey").sortWithinPartitions("o_custkey").coalesce(3).repartitionByRange(4, "o_orderkey").hint("rebalance").select("o_orderkey", "o_custkey"))
+entry("rel_r46_observe", _observed, "select (select count(*) from orders) as seen, count(*) as kept from orders where o_totalprice > 1000")
+entry("rel_r47_layouts", lambda s, d: t(s, d, "orders").repartition(6, "o_custkey").sortWithinPartitions("o_custkey").coalesce(3).repartitionByRange(4, "o_orderkey").hint("rebalance").select("o_orderkey", "o_custkey"), "select o_orderkey, o_custkey from orders")
 
 
 def _checkpointed(s, d) -> DataFrame:

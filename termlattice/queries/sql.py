@@ -56,6 +56,13 @@ def listed(cells: str, ctes: str, top: int | None = 10, columns: str = "rank, co
     return f"with {ctes}, {cells}, list as (select query, combination, score, n_docs, (row_number() over (partition by query order by {order}))::int as rank from cells {limit}) select {columns} from list"
 
 
+def once(ctes: str, *names: str) -> str:
+    """The same with these tables computed once."""
+    for name in names:
+        ctes = ctes.replace(f"{name} as (", f"{name} as materialized (", 1)
+    return ctes
+
+
 def draws(tau: int, size: int, m: str, seed: int = 42) -> str:
     """ids and draws out of a ranked CTE named ranked, with m documents."""
     return f"""dr as (select s::int as sample_id, g::int as draw_id, (('0x' || substr(md5('{seed}|' || s || '|' || g), 1, 8))::bigint % {m} + 1)::int as rank from range(1, {tau + 1}) t(s), range(1, {size + 1}) u(g)),

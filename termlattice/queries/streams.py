@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import functions as F
 
 from .. import sources, streaming
+from ..schemas import shared_folder
 from . import sql as S
 from .core import _BIG
 
@@ -65,3 +68,38 @@ _INTERVAL = "select a.event_id as click, b.event_id as purchase from events a {0
 entry("stream_interval_join", _stream(streaming.interval_join), _INTERVAL.format(""))
 entry("stream_state", _stream(streaming.running_totals), "select user_id, count(*) as n, round(sum(value), 4) as total from events group by 1")
 entry("stream_state_processor", _stream(streaming.per_document_counter), "select user_id, count(*) as n from events group by 1")
+
+
+def _rate_limited(spark, path: str, **options):
+    """File source, one file a batch, into the memory sink."""
+    stream = streaming.source(spark, path, 1, **options).select("event_id", "event_type")
+    return streaming.to_memory(stream, f"rows_{uuid.uuid4().hex}")
+
+
+def _complete_mode(spark, path: str, **options):
+    """Complete mode into the memory sink, by a processing-time trigger."""
+    counts = streaming.source(spark, path, **options).groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+    return streaming.to_memory(counts, f"counts_{uuid.uuid4().hex}", "complete", "1 second")
+
+
+def _update_mode(spark, path: str, **options):
+    counts = streaming.source(spark, path, **options).groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+    return streaming.drained(counts, None, "update", "update").groupBy("event_type").agg(F.max("n").alias("n"))
+
+
+def _restarted(spark, d: str):
+    """Windows of a stream that stops after the first half, goes on from its checkpoint, and is run once more with nothing new."""
+    base = f"{shared_folder(spark)}/restart-{uuid.uuid4().hex}"
+    rows = sources.load(spark, d, "events")
+    for part in (0, 1, None):
+        if part is not None:
+            rows.filter(F.pmod("event_id", F.lit(2)) == part).write.mode("append").parquet(f"{base}/in")
+        found = streaming.tumbling(spark, f"{base}/in", f"{base}/out", watermark=None)
+    return day(found, "start", "event_type", "n")
+
+
+_COUNTS = "select event_type, count(*) as n from events group by 1"
+entry("stream_rate_limited", _stream(_rate_limited), "select event_id, event_type from events")
+entry("stream_complete_mode", _stream(_complete_mode), _COUNTS)
+entry("stream_update_mode", _stream(_update_mode), _COUNTS)
+entry("stream_restart", _restarted, ORACLES["stream_tumbling"])

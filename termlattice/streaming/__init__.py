@@ -33,23 +33,36 @@ def place(spark: SparkSession, out: str | None, tag: str) -> str:
 
 
 def drained(stream: DataFrame, out: str | None, tag: str, mode: str = "append") -> DataFrame:
-    """Runs to the end of what is there. append goes to Parquet; complete keeps the last full result."""
+    """Runs to the end of what is there. append goes to Parquet; complete keeps the last full result. What earlier runs with the
+    same out have stored belongs to the result, also where a run finds nothing new."""
     spark = stream.sparkSession
     path = place(spark, out, tag)
     writer = stream.writeStream.option("checkpointLocation", f"{path}/checkpoint").trigger(availableNow=True)
     if mode == "append":
         writer.outputMode("append").format("parquet").start(f"{path}/rows").awaitTermination()
         return spark.read.schema(stream.schema).parquet(f"{path}/rows")
-    last = {"n": -1}
 
     def keep(batch: DataFrame, n: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{path}/rows/{n}")
-        last["n"] = n
+        batch.write.mode("overwrite").parquet(f"{path}/rows/batch={n}")
 
     writer.outputMode(mode).foreachBatch(keep).start().awaitTermination()
+    last = _last_batch(spark, f"{path}/rows")
+    if last is None:
+        return spark.createDataFrame([], stream.schema)
     if mode == "complete":
-        return spark.read.schema(stream.schema).parquet(f"{path}/rows/{last['n']}") if last["n"] >= 0 else spark.createDataFrame([], stream.schema)
-    return spark.read.schema(stream.schema).parquet(f"{path}/rows/*") if last["n"] >= 0 else spark.createDataFrame([], stream.schema)
+        return spark.read.schema(stream.schema).parquet(f"{path}/rows/batch={last}")
+    return spark.read.schema(stream.schema).parquet(f"{path}/rows").select(stream.columns)
+
+
+def _last_batch(spark: SparkSession, path: str) -> int | None:
+    """The highest batch that was written whole, by the file system of the path."""
+    folder = spark._jvm.org.apache.hadoop.fs.Path(path)
+    files = folder.getFileSystem(spark._jsc.hadoopConfiguration())
+    if not files.exists(folder):
+        return None
+    named = [(x.getPath().getName(), x.getPath()) for x in files.listStatus(folder)]
+    done = [int(name.removeprefix("batch=")) for name, at in named if name.startswith("batch=") and files.exists(spark._jvm.org.apache.hadoop.fs.Path(at, "_SUCCESS"))]
+    return max(done, default=None)
 
 
 def to_memory(stream: DataFrame, name: str, mode: str = "append", every: str | None = None) -> DataFrame:

@@ -104,3 +104,50 @@ def test_edges(docs, spark):
     assert recommend(empty, ["a"]).count() == 0 and recommend(empty, None).count() == 0
     with pytest.raises(ValueError):
         recommend(docs, ["that"], technique="unknown")
+
+
+def test_options_that_do_not_apply_raise(docs):
+    wrong = [
+        {"technique": "distance", "engine": "mask"}, {"technique": "distance", "engine": "apriori", "unit": "windows"}, {"technique": "distance", "engine": "apriori", "span": "gaps"},
+        {"technique": "correlation", "engine": "apriori"}, {"technique": "correlation", "engine": "join"}, {"technique": "correlation", "cells_from": "docs", "engine": "grouping_sets"},
+        {"engine": "apriori", "corr_rule": "any"}, {"engine": "none"}, {"direction": "sideways"}, {"min_docs": 2}, {"prune": True, "direction": "top_down"},
+    ]
+    for options in wrong:
+        with pytest.raises(ValueError):
+            recommend(docs, ["thintion"], **options)
+
+
+def test_apriori_equals_the_cube_for_every_technique(docs):
+    lists = lambda **o: [tuple(r) for r in recommend(docs, ["tion"], Options(levels=(2, 3), top=None, **o)).collect()]
+    for options in ({"technique": "distance"}, {"technique": "distance", "unit": "docs"}, {"technique": "correlation", "cells_from": "docs"}):
+        assert lists(**options) == lists(engine="apriori", **options) != []
+    fewer = lists(technique="distance", unit="docs", engine="apriori", min_docs=3)
+    assert fewer and [x for x in lists(technique="distance", unit="docs") if x[-1] >= 3] == fewer
+
+
+def test_levels_in_both_directions(docs):
+    lists = [sorted(map(str, recommend(docs, ["tion"], levels=(1, 2, 3), top=None, direction=w, engine=e).select("combination", "score").collect())) for w in ("bottom_up", "top_down") for e in ("array", "mask")]
+    assert lists[0] and all(x == lists[0] for x in lists)
+
+
+def test_ranks_of_a_whole_collection_by_ranges(spark, docs):
+    tf = corpus.term_freq(docs)
+    for scorer, query in (("tf_sum", None), ("tf_sum", ["that"]), ("coverage", ["that", "with"])):
+        whole = select.rank_documents(tf, query, None, scorer)
+        n = whole.count()
+        assert sorted(map(tuple, whole.collect())) == sorted(map(tuple, select.rank_documents(tf, query, n, scorer).collect()))
+    assert select.rank_documents(tf.limit(0), None, None).count() == 0
+
+
+def test_mask_engine_counts_frequencies_not_units(spark):
+    """A frequency of a million makes one row, and the sums of the other engines."""
+    v = spark.createDataFrame([(1, "a", 10**6), (1, "b", 3), (1, "c", 10**6), (2, "a", 2), (2, "b", 5), (3, "c", 1), (3, "a", 1)], "doc_id long, term string, v long")
+    for m in (1, 2, 3, 4):
+        for n in (1, 2, 3):
+            got = [sorted(map(str, cube.level(v, n, min_freq=m, engine=e).collect())) for e in ("mask", "array")]
+            assert got[0] == got[1]
+
+
+def test_correlation_table_needs_a_bound(docs):
+    with pytest.raises(ValueError):
+        correlation.table(corpus.term_freq(docs), 200, 1)

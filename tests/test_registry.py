@@ -7,6 +7,7 @@ import duckdb
 import pytest
 
 import __spark_entry__ as entry
+from termlattice.plans import workloads
 
 SF = "/root/testdata/sf0.001"
 QUERIES, SQL = entry.queries(), entry.oracle_sql()
@@ -48,5 +49,28 @@ def test_query_without_sql_runs(spark, name):
     assert QUERIES[name](spark, SF).count() > 0
 
 
+TIMED = {6: {"cube"}, 7: {"apriori"}, 8: {"cube"}, 9: {"apriori"}, 10: {"cube"}, 11: {"apriori"}}
+
+
+@pytest.mark.parametrize("i", sorted(TIMED))
+def test_timed_workloads(spark, i):
+    """Times vary; the runs that they are of, their passes and their numbers of sets don't."""
+    rows = QUERIES[f"wl_w{i}"](spark, SF).collect()
+    keys = [(r["engine"], r["collection"], r["d"], r["level"]) for r in rows]
+    assert len(set(keys)) == len(keys) and {k[0] for k in keys} == TIMED[i] and {k[3] for k in keys} == {2, 3}
+    assert all(r["seconds"] > 0 and r["passes"] == (r["level"] if r["engine"] == "apriori" else 1) for r in rows)
+    assert all(0 < r["rows"] <= (10 if i < 10 else 10**4) for r in rows if r["collection"] != "long_docs")
+    wanted = {8: {"documents"}, 9: {"documents"}, 10: set(workloads.SAMPLED), 11: set(workloads.SAMPLED)}.get(i, set(workloads.TIMED))
+    assert {k[1] for k in keys} == wanted
+
+
+def test_stability_and_cost_report(spark):
+    steady = QUERIES["wl_w16"](spark, SF)
+    assert steady.columns == ["engine", "cv"] and {r["engine"] for r in steady.collect()} == {"cube", "apriori"}
+    rows = QUERIES["cost_report"](spark, SF).collect()
+    assert {(r["engine"], r["measure"]) for r in rows} == {("cube", "slope"), ("apriori", "slope"), ("cube", "cv"), ("apriori", "cv"), ("cube : apriori", "ratio")}
+    assert all(r["value"] is not None for r in rows if r["measure"] == "ratio")
+
+
 def test_entry(spark):
     assert entry.entry(spark).columns == ["rank", "combination", "score"]

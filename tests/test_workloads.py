@@ -13,10 +13,13 @@ SF = "/root/testdata/sf0.01"
 
 
 def test_few_samples_reach_high_accuracy(spark):
-    acc = workloads.w12(spark, SF).orderBy("i").collect()
-    pct = [r["pct"] for r in acc]
-    assert pct == sorted(pct) and pct[4] >= 80 and pct[-1] <= 100
-    assert [tuple(r) for r in acc] == [tuple(r) for r in workloads.w13(spark, SF).orderBy("i").collect()]
+    """On every stand-in, at both levels, within five samples; both engines find the same."""
+    found = workloads.w12(spark, SF, size=100, d=1000).orderBy("collection", "level", "i").collect()
+    for collection in workloads.SAMPLED:
+        for level in (2, 3):
+            pct = [r["pct"] for r in found if (r["collection"], r["level"]) == (collection, level)]
+            assert len(pct) == 10 and pct == sorted(pct) and pct[4] >= (80 if level == 2 else 50) and pct[-1] <= 100
+    assert [tuple(r) for r in found] == [tuple(r) for r in workloads.w13(spark, SF, size=100, d=1000).orderBy("collection", "level", "i").collect()]
 
 
 def test_sampled_suggestions_are_those_of_the_full_run(spark):
@@ -80,6 +83,21 @@ def test_stream_stops_and_goes_on(spark, tmp_path):
         assert sorted(map(tuple, tf.collect())) == sorted(map(tuple, corpus.term_freq(docs).collect()))
 
 
+def test_restart_without_new_files_keeps_the_result(spark, tmp_path):
+    """Complete and update mode: a second run with nothing new gives the stored rows, a third with new files all of them."""
+    kind = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
+    rows = load(spark, SF, "events").limit(60).select(*[c.split()[0] for c in kind.split(", ")])
+    src, out = str(tmp_path / "src"), str(tmp_path / "out")
+    rows.coalesce(1).write.parquet(src)
+    every = (streaming.tumbling, streaming.sliding, streaming.sessions, streaming.trending_pairs, streaming.running_totals)
+    got = lambda f: sorted(map(str, f(spark, src, out).collect()))
+    first = [got(f) for f in every]
+    assert all(first) and [got(f) for f in every] == first
+    total = streaming.tumbling(spark, src, out).agg(F.sum("n")).first()[0]
+    rows.withColumn("event_id", F.col("event_id") + 10**6).coalesce(1).write.mode("append").parquet(src)
+    assert streaming.tumbling(spark, src, out).agg(F.sum("n")).first()[0] == 2 * total
+
+
 def test_late_rows_and_repeats(spark, tmp_path):
     kind = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
     rows = lambda *x: spark.createDataFrame(x, "event_id long, t string, user_id long, event_type string, value double, props string").withColumn("ts", F.to_timestamp("t")).select(*[c.split()[0] for c in kind.split(", ")])
