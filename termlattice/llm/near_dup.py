@@ -28,7 +28,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ._common import shelve
@@ -295,10 +295,11 @@ def _salt() -> Column:
 
 def _hubs(bands: DataFrame) -> DataFrame:
     """bands(key, salt, id) -> (key, salt, id, tie, m) of buckets of m > 1 nodes; tie: the node that id is compared with."""
+    bands = bands.filter("key is not null and salt is not null").repartition("key", "salt")  # moved once, for the parts and for the join with them
     parts = bands.groupBy("key", "salt").agg(F.min("id").alias("part_hub"), F.count(F.lit(1)).alias("k"))
-    tops = parts.groupBy("key").agg(F.min("part_hub").alias("hub"), F.sum("k").alias("m")).filter("m > 1")
-    parts = shelve(parts.drop("k").join(tops, "key"), "near-hubs")  # most buckets hold one node only, and are done with
-    live = bands.join(parts, ["key", "salt"])
+    of_key = Window.partitionBy("key")  # at most SALTS parts
+    tops = parts.select("key", "salt", "part_hub", F.min("part_hub").over(of_key).alias("hub"), F.sum("k").over(of_key).alias("m"))
+    live = bands.join(tops.filter("m > 1"), ["key", "salt"])  # most buckets hold one node only, and are done with
     return live.select("key", "salt", "id", F.when(F.col("id") == F.col("part_hub"), F.col("hub")).otherwise(F.col("part_hub")).alias("tie"), "m")
 
 
