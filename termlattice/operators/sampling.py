@@ -76,15 +76,21 @@ def keywords(tf: DataFrame, sampled: DataFrame, k: int, importance: str = "total
     return select.top_keywords_by(tf.join(sampled, "doc_id"), "sample_id", k, importance, exclude, min_len, "weight")
 
 
+def restricted(sampled: DataFrame, tf: DataFrame, k: int, exclude=None, min_len: int = 1) -> DataFrame:
+    """(sample_id, doc_id, weight, term, v): the rows of each sample's documents and keywords."""
+    kw = keywords(tf, sampled, k, exclude=exclude, min_len=min_len).select("sample_id", "term")
+    return tf.join(sampled, "doc_id").join(kw, ["sample_id", "term"], "left_semi").select("sample_id", "doc_id", "weight", "term", F.col("f").alias("v"))
+
+
 def run(sampled: DataFrame, tf: DataFrame, k: int, level: int, technique: str = "single", engine: str = "array", post: DataFrame | None = None, delta: int = 5, measure: str = "min_sum", min_support: float = 1, rho: DataFrame | None = None, query=None, corr_rule: str = "none", exclude=None, min_len: int = 1) -> DataFrame:
     """(sample_id, combo, level, score): the technique on all samples at once, the sample as one more key.
 
     min_support: of the score for single, of the documents (with their weights) for distance and correlation."""
-    kw = keywords(tf, sampled, k, exclude=exclude, min_len=min_len).select("sample_id", "term")
     if engine not in (*(cube.ENGINES if technique == "single" else ("array",)), "apriori"):
         raise ValueError(f"the {technique} technique has no engine {engine} on samples")
     by, last = ("sample_id",), F.col("level") == level
     if technique == "distance":
+        kw = keywords(tf, sampled, k, exclude=exclude, min_len=min_len).select("sample_id", "term")
         rows = post.join(sampled, "doc_id")
         if engine == "apriori":
             places = rows.join(kw, ["sample_id", "term"], "left_semi").select("sample_id", "doc_id", "weight", "term", F.col("pos").alias("v"))
@@ -92,7 +98,7 @@ def run(sampled: DataFrame, tf: DataFrame, k: int, level: int, technique: str =
             return sets.filter(last).select("sample_id", F.col("items").alias("combo"), "level", "score")
         cells = matching.distance(rows, kw, level, delta, by=["sample_id"], weight="weight", corr_rule=corr_rule, rho=rho)
         return cells.filter(F.col("n_docs") >= min_support).select("sample_id", "combo", "level", "score")
-    vtab = tf.join(sampled, "doc_id").join(kw, ["sample_id", "term"], "left_semi").select("sample_id", "doc_id", "weight", "term", F.col("f").alias("v"))
+    vtab = restricted(sampled, tf, k, exclude, min_len)
     if technique == "correlation":
         if engine == "apriori":
             sets = apriori.correlated_sets(vtab, query, rho, min_support, level, by=by, weight="weight")

@@ -159,12 +159,17 @@ def accuracy(spark, sf_dir, engine: str, collections=SAMPLED, tau: int = 10, siz
         whole = Whole(spark, sf_dir, collection, d, k)
         ranked = settle(whole.ranked(), "accuracy-ranked")
         drawn = settle(sampling.weights(sampling.draw(ranked, tau, size)), "accuracy-draws")
-        vtab = settle(whole.restricted(), "accuracy-rows")
+        vtab, samples = settle(whole.restricted(), "accuracy-rows"), settle(sampling.restricted(drawn, whole.tf, k), "accuracy-samples")
+        if engine == "apriori":  # one level-wise run gives all levels
+            every = settle(apriori.frequent_sets(vtab, 1, max(levels)), "accuracy-full")
+            each = settle(apriori.frequent_sets(samples, 1, max(levels), by=("sample_id",), weight="weight"), "accuracy-sets")
         for level in levels:
-            full = _engine(engine, vtab, level)
-            full = settle(full.select((F.col("items") if engine == "apriori" else F.col("combo")).alias("combo")), "accuracy-full")
-            per = sampling.run(drawn, whole.tf, k, level, measure="doc_count", engine="array" if engine == "cube" else engine)
-            found = measures.sampling_accuracy(full, settle(per.select("sample_id", "combo"), "accuracy-samples"), tau)
+            if engine == "apriori":
+                full, per = (x.filter(F.col("level") == level).withColumnRenamed("items", "combo") for x in (every, each))
+            else:
+                full = cube.level(vtab, level, "doc_count", engine="array")
+                per = cube.level(samples, level, "doc_count", by=["sample_id"], weight="weight")
+            found = measures.sampling_accuracy(settle(full.select("combo"), "accuracy-full"), per.select("sample_id", "combo"), tau)
             found = found.select(F.lit(collection).alias("collection"), F.lit(level).alias("level"), "i", "found", "total", "pct")
             out = found if out is None else out.unionByName(found)
     return out
