@@ -49,3 +49,12 @@ def test_registered():
     names = set(entry.queries())
     assert {f"op{n}" for n in range(1, 11)} == {q.split("_")[0] for q in queries.QUERIES} and set(queries.QUERIES) | {"pipeline"} <= names
     assert set(entry.oracle_sql()) <= names
+
+
+def test_near_copies_take_no_other_text_with_them(spark):
+    """Ids that are null or stand for several texts, through the stage and through the exact dedup before it."""
+    t, u, v = (" ".join(f"{c}{i}" for i in range(30)) for c in "tuv")
+    docs = frame(spark, [(1, t), (5, t + " x"), (5, u), (None, t + " y"), (None, v)])
+    exact = corpus_pipeline.drop_exact_copies(spark, docs, SF)
+    left = corpus_pipeline.drop_near_copies(spark, exact, SF)
+    assert exact.count() == 5 and sorted(r["text"] for r in left.collect()) == sorted([t, u, v])
