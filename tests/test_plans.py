@@ -157,7 +157,7 @@ def test_batch_limits_ranks_before_the_shuffle(docs):
     """A common word's hits don't all reach one task: each task keeps its d best."""
     from pyspark.sql import Window
 
-    hits = corpus.term_freq(docs, only=["that"]).select(F.lit("q").alias("query"), "doc_id", F.col("f").cast("double").alias("score"))
+    hits = corpus.term_freq(docs, only=["that"]).select(F.pmod("doc_id", F.lit(3)).alias("query"), "doc_id", F.col("f").cast("double").alias("score"))
     order = Window.partitionBy("query").orderBy(F.col("score").desc(), F.col("doc_id").asc())
     p = plan(hits.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= 50))
     assert p.count("WindowGroupLimit") >= 1
