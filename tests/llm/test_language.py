@@ -65,6 +65,22 @@ def test_sample_is_of_whole_texts(spark):
     assert only_long.get("de", "lang " * 40000) == "lang " * 40000
 
 
+def test_predictions_equal_naive_parse(spark):
+    """The query's languages and scores, from the samples it learns from and longest matches looked up one by one."""
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    known = {k: letters(v) for k, v in language.references(docs).items()}
+    texts = {r["doc_id"]: r["text"] for r in docs.filter("length(text) between 1 and 400").collect()}
+    assert len(known) == 4 and len(texts) >= 10
+    got = {r["doc_id"]: (r["lang_pred"], r["score"]) for r in language.predict(docs).collect()}
+    for d, text in texts.items():
+        own = letters(text)
+        if not own.strip("\0"):
+            assert got[d] == ("und", 0)
+            continue
+        costs = sorted((naive_phrases(own.encode(), v.encode()) * np.log2(max(2, len(v))) / len(own), k) for k, v in known.items())
+        assert got[d][0] == costs[0][1] and np.isclose(got[d][1], 1 - costs[0][0] / costs[1][0])
+
+
 def test_held_out_accuracy(spark):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     rows = language.predict(docs).join(docs.select("doc_id", "lang", "text"), "doc_id").collect()

@@ -116,3 +116,8 @@ def test_repeated_rows_are_followed_by_themselves_but_once(spark):
     a, b = "first text of some length " * 9, "second text, quite another " * 9
     check(frame(spark, [(1, a), (1, a), (1, a), (2, b), (2, b), (2, a), (None, b), (None, b)]))
     check(frame(spark, [(1, a), (1, a)]))
+
+
+def test_small_tasks_give_the_same(spark, monkeypatch):
+    monkeypatch.setattr(merkle, "TASK_CHARS", 300)
+    check(frame(spark, [*AWKWARD[:6], (None, "x y " * 300), (11, "first, second. " * 200), (12, "third ")]))
