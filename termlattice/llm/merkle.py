@@ -19,6 +19,8 @@ doc_id and text, whatever their names, aren't read.
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -28,6 +30,9 @@ LEAVES = r"[^\n]{12,94}?(?:[.,;!?]\x20|[aeio]\x20(?=[n-z])|\n|\z)|[^\n]{1,95}\n?
 #: Runs of at most 64 hashes of 64 hexadecimal digits, each with what stands beside it, up to one whose last digit is 0 or 8.
 RUNS = "(?:[0-9a-f]{64}=[0-9a-f]* ){0,63}?[0-9a-f]{63}[08]=[0-9a-f]* |(?:[0-9a-f]{64}=[0-9a-f]* ){1,64}"
 
+#: Characters of text that a task of the joins may have.
+TASK_CHARS = 128 << 20
+
 
 def _node(level: int, content: Column) -> Column:
     """Hash of a node; levels are told apart."""
@@ -123,6 +128,10 @@ def with_next(docs: DataFrame) -> DataFrame:
     """doc_id, text, head (the beginning of the next text, up to a quarter of this one's length), next_marks (its leaf digits)."""
     order = in_order(docs)
     texts = docs.select("doc_id", F.unhex(F.sha2(whole(), 256)).alias("sha"), whole().alias("text"))
+    # tasks of bounded size, where the session's number of partitions would make larger ones
+    spark, chars = docs.sparkSession, order.agg(F.sum(F.col("n_chars") * F.col("copies"))).first()[0] or 0
+    if chars > TASK_CHARS * int(spark.conf.get("spark.sql.shuffle.partitions")):
+        texts = texts.repartition(math.ceil(chars / TASK_CHARS), "doc_id", "sha")
     quarter = F.floor(F.col("n_chars") / 4).cast("int")
     wanted = order.select(F.col("doc_id").alias("_id"), F.col("sha").alias("_sha"), quarter.alias("_n"), "next_id", "next_sha")
     heads = texts.join(wanted, same(F.col("doc_id"), F.col("next_id")) & (F.col("sha") == F.col("next_sha")))
