@@ -39,11 +39,23 @@ def shared_folder(spark: SparkSession) -> str:
 def shelve(df: DataFrame, tag: str, compression: str = "zstd") -> DataFrame:
     """Write df to the shared folder and read it back: cuts lineage, survives lost executors, is read many times.
 
-    The table stays until the folder is emptied, since the caller's lazy result may still read it."""
+    The table stays until discard() or until the folder is emptied, since the caller's lazy result may still read it."""
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/shelf-{tag}-{uuid.uuid4().hex}"
     df.write.option("compression", compression).parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.__dict__["_shelf"] = path
+    return out
+
+
+def discard(*frames: DataFrame) -> None:
+    """Remove shelved tables that nothing reads any more: what was made from them has been shelved in turn."""
+    for frame in frames:
+        found = frame.__dict__.pop("_shelf", None)
+        if found:
+            spark = frame.sparkSession
+            path = spark._jvm.org.apache.hadoop.fs.Path(found)
+            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def lower_ascii(col: Column) -> Column:

@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ._common import shelve
+from ._common import discard, shelve
 
 WORDS, BANDS, ROWS, MANTISSA = 5, 25, 5, 10
 REGISTERS = BANDS * ROWS
@@ -271,13 +271,18 @@ def components(edges: DataFrame) -> DataFrame:
         near = shelve(near, "cc-near")
         step = near.alias("x").join(near.alias("y"), F.col("x.m") == F.col("y.a")).select(F.col("x.a").alias("v"), F.col("y.m").alias("to"))
         step = shelve(step, "cc-step")
+        before = labels
         if labels is None:
-            labels = step.select(F.col("v").alias("id"), F.col("to").alias("comp"))
+            labels = shelve(step.select(F.col("v").alias("id"), F.col("to").alias("comp")), "cc-labels")
         else:
             labels = shelve(labels.join(step, F.col("comp") == F.col("v"), "left").select("id", F.coalesce("to", "comp").alias("comp")), "cc-labels")
+            discard(before)
         moved = left.join(step, F.col("a") == F.col("v")).select(F.col("to").alias("a"), "b").join(step, F.col("b") == F.col("v")).select("a", F.col("to").alias("b"))
+        done = left if left is not edges else None
         left = shelve(moved.filter("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "cc-left")
+        discard(near, step, *([done] if done is not None else []))
         if left.isEmpty():
+            discard(left)
             return labels
 
 
@@ -286,7 +291,9 @@ def _sets_of(ids: DataFrame, docs: DataFrame, nodes: DataFrame, words: int) -> D
     wanted = shelve(nodes.join(ids.distinct(), "id", "left_semi").select("id", "digest", "first_doc"), "near-wanted")
     texts = docs.select("doc_id", "text").join(wanted.select(F.col("first_doc").alias("_d")), F.col("doc_id").eqNullSafe(F.col("_d")), "left_semi").select("text")
     sets = texts.mapInArrow(_sets(words), "digest binary, members binary").dropDuplicates(["digest"])
-    return shelve(sets.join(wanted, "digest").select("id", "members"), "near-sets")
+    out = shelve(sets.join(wanted, "digest").select("id", "members"), "near-sets")
+    discard(wanted)
+    return out
 
 
 def _salt() -> Column:
@@ -330,9 +337,11 @@ def _classes(docs: DataFrame, percent: int, words: int) -> DataFrame:
     left, right = sig.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("regs").alias("ra")), sig.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("regs").alias("rb"))
     likely = pairs.join(left, "a").join(right, "b").select("a", "b", "na", "nb", "ra", "rb").mapInArrow(_estimated(least), "a long, b long")
     likely = shelve(likely, "near-likely")
+    discard(pairs)
     sets = _sets_of(likely.select(F.col("a").alias("id")).unionByName(likely.select(F.col("b").alias("id"))), docs, nodes, words)
     both = likely.join(sets.select(F.col("id").alias("a"), F.col("members").alias("x")), "a").join(sets.select(F.col("id").alias("b"), F.col("members").alias("y")), "b")
     links = shelve(both.select("a", "b", "x", "y").mapInArrow(_verified(percent), "a long, b long"), "near-links")
+    discard(likely, sets)
     labels = components(links)
 
     # buckets of three or more that still hold several components: their pairs with the hubs are done, the others not
@@ -342,17 +351,22 @@ def _classes(docs: DataFrame, percent: int, words: int) -> DataFrame:
     parts = member.groupBy("key", "salt").agg(F.min("comp").alias("low"), F.max("comp").alias("high"))
     mixed = parts.groupBy("key").agg(F.min("low").alias("low"), F.max("high").alias("high")).filter("low <> high").select("key")
     inside = shelve(_in_parts(member, mixed).select("key", "id", "comp", "n", "tie", F.ceil(F.col("m") / BLOCK).cast("int").alias("g")), "near-mixed")
+    discard(live, known)
     tiled = _dealt(inside).join(sig.drop("n"), "id").repartition("key", "tile").sortWithinPartitions("key", "tile").select("key", "tile", "side", "id", "comp", "n", "tie", "regs")
     found = tiled.mapInArrow(_promising(least), "key long, id long, comp long, n long").distinct()
     open_ = shelve(found.withColumn("salt", _salt()), "near-open")
+    discard(inside)
     if not open_.isEmpty():
         weight = open_.groupBy("key", "salt").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("m")).groupBy("key").agg(F.sum("n").alias("n_all"), F.sum("m").alias("m"))
         g = F.greatest(F.ceil(F.col("m") / BLOCK), F.ceil(F.col("n_all") * 8 / BLOCK_BYTES)).cast("int")
         sized = _dealt(_in_parts(open_, weight).select("key", "id", "comp", g.alias("g")))
-        full = sized.join(_sets_of(open_.select("id"), docs, nodes, words), "id").repartition("key", "tile").sortWithinPartitions("key", "tile").select("key", "tile", "side", "id", "comp", "members")
+        sets = _sets_of(open_.select("id"), docs, nodes, words)
+        full = sized.join(sets, "id").repartition("key", "tile").sortWithinPartitions("key", "tile").select("key", "tile", "side", "id", "comp", "members")
         more = shelve(full.mapInArrow(_linked(percent), "a long, b long").distinct(), "near-more")
+        discard(sets)
         if not more.isEmpty():
-            labels = components(shelve(links.unionByName(more), "near-all-links"))
+            discard(labels)
+            labels = components(links.unionByName(more))
 
     joined = nodes.select("id", "digest", "first_doc", "copies").join(labels, "id", "left")
     smallest_doc = joined.filter("comp is not null").groupBy("comp").agg(F.min("first_doc").alias("least_doc"))
