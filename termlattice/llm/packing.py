@@ -64,11 +64,11 @@ def _added(name: str) -> tuple[str, ...]:
     return tuple(t.content for t in _reference(name).get_added_tokens_decoder().values())
 
 
-def token_ids(text: str | None, name: str = TOKENIZER) -> np.ndarray:
-    """Ids of the text, then the end token."""
+def token_ids(text: str | None, name: str = TOKENIZER, added: tuple[str, ...] | None = None) -> np.ndarray:
+    """Ids of the text, then the end token. added: the vocabulary's added tokens, where the caller has them."""
     text = text or ""
     ids = None
-    if not any(t in text for t in _added(name)):
+    if not any(t in text for t in (_added(name) if added is None else added)):
         try:
             ids = _fast(name).encode_ordinary(text)
         except BaseException as e:  # noqa: BLE001 - the fast library panics on some degenerate inputs
@@ -86,12 +86,14 @@ def cut_points(n: int, capacity: int = CAPACITY) -> list[tuple[int, int]]:
 
 
 def _pieces(capacity: int, name: str):
+    added = _added(name)  # on the driver, so that tasks load the .json file only for texts that need it
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part, seen = TaskContext.get().partitionId(), Counter()
         for batch in batches:
             rows = []
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                ids = token_ids(text.as_py(), name)
+                ids = token_ids(text.as_py(), name, added)
                 for k, (start, length) in enumerate(cut_points(len(ids), capacity)):
                     rows.append((doc_id, k, start, length, zlib.crc32(ids[start : start + length].tobytes()), part, seen[length]))
                     seen[length] += 1
