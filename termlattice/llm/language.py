@@ -14,8 +14,7 @@ block is gone through again from the state in which the one before ends, as far
 the parse of the whole text. Memory: the table, and slices of CHUNK characters (a longer text is a slice).
 
 Edge cases: null texts and texts without a letter are "und" with score 0; without any labelled text every text is
-"und"; with one language only, it is predicted with score 1; repeated rows and null ids are predicted like others; of rows
-with equal hash and id the sample takes the smaller text. Columns beside doc_id, text and lang, whatever their names,
+"und"; with one language only, it is predicted with score 1; repeated rows and null ids are predicted like others. Columns beside doc_id, text and lang, whatever their names,
 aren't read.
 """
 
@@ -206,16 +205,20 @@ def _utf8(codes: np.ndarray) -> np.ndarray:
 
 
 def references(docs: DataFrame) -> dict[str, str]:
-    """For each language the whole texts its automaton is built from; only rows that aren't held out."""
-    n = F.length("text")
-    place = [n > REFERENCE // 8, F.xxhash64("doc_id"), "doc_id", F.xxhash64("text")]
-    chosen = docs.filter(F.col("lang").isNotNull() & ~held_out() & F.col("text").rlike(r"\p{L}")).select("doc_id", "lang", F.xxhash64("text").alias("_key"), *[c.alias(f"_{i}") if not isinstance(c, str) else F.col(c).alias(f"_{i}") for i, c in enumerate(place)], n.alias("_n"))
-    order = Window.partitionBy("lang").orderBy("_0", "_1", "_2", "_3")
-    chosen = chosen.withColumn("place", F.row_number().over(order)).filter(F.col("place") <= SAMPLE)
+    """For each language the whole texts its automaton is built from; only rows that aren't held out.
+
+    Of rows in hash order only a share that holds SAMPLE of them four times over is ordered, so no task orders a language."""
+    key = F.xxhash64("doc_id", "text")
+    rows = docs.filter(F.col("lang").isNotNull() & ~held_out() & F.col("text").rlike(r"\p{L}"))
+    rows = shelve(rows.select("doc_id", "lang", key.alias("_key"), F.length("text").alias("_n")).withColumn("_long", F.col("_n") > REFERENCE // 8), "language-rows")
+    counts = rows.groupBy("lang", "_long").agg(F.count(F.lit(1)).alias("_rows"))
+    first = rows.join(counts, ["lang", "_long"]).filter(F.col("_key") / 2.0**64 + 0.5 < 4.0 * SAMPLE / F.col("_rows"))
+    order = Window.partitionBy("lang").orderBy("_long", "_key", "doc_id")
+    chosen = first.withColumn("place", F.row_number().over(order)).filter(F.col("place") <= SAMPLE)
     before = F.coalesce(F.sum("_n").over(Window.partitionBy("lang").orderBy("place").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     chosen = chosen.withColumn("_before", before).filter(F.col("_before") < REFERENCE)
     chosen = shelve(chosen.select(F.col("doc_id").alias("_d"), F.col("lang").alias("_l"), "_key", "place"), "language-sample")
-    texts = docs.select("doc_id", "lang", "text").join(chosen, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("lang") == F.col("_l")) & (F.xxhash64("text") == F.col("_key")))
+    texts = docs.select("doc_id", "lang", "text").join(chosen, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("lang") == F.col("_l")) & (key == F.col("_key")))
     found: dict[str, dict] = {}
     for r in texts.select("lang", "place", "text").dropDuplicates(["lang", "place"]).collect():  # at most SAMPLE rows for each language
         found.setdefault(r["lang"], {})[r["place"]] = r["text"]
