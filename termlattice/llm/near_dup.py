@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ._common import discard, shelve
+from ._common import discard, shelve, slices
 
 WORDS, BANDS, ROWS, MANTISSA = 5, 25, 5, 10
 REGISTERS = BANDS * ROWS
@@ -106,7 +106,7 @@ def _likely(a, b, na, nb, least: float) -> np.ndarray:
 
 def _signatures(words: int, smallest: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             n, digest, regs, keys = [], [], [], []
             for text in batch.column(1):
                 s = shingle_set(text.as_py(), words)
@@ -122,7 +122,7 @@ def _signatures(words: int, smallest: int):
 
 def _sets(words: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             sets = [shingle_set(t.as_py(), words) for t in batch.column(0)]
             yield pa.RecordBatch.from_arrays([pa.array([hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None for s in sets], pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())], ["digest", "members"])
 
