@@ -1,3 +1,4 @@
+import tracemalloc
 import zlib
 from collections import Counter
 
@@ -177,3 +178,14 @@ def test_domination():
     assert packing.undominated(Counter((9, 1)), counts, sorted(counts), 10)
     assert not packing.undominated(Counter((5, 3, 2)), counts | {8: 1}, [1, 2, 3, 5, 8, 9], 10)
     assert not packing.undominated(Counter((5, 3)), counts, sorted(counts), 10)
+
+
+def test_waiting_nodes_hold_no_tables():
+    """The search is hundreds of nodes deep here; what it holds doesn't grow with the depth times the lengths."""
+    counts = {k: 3 for k in range(20, 600)}
+    tracemalloc.start()
+    plan, _ = packing.Search(counts, 2048, 10**9)._round(10**6, 0, 0)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    valid(plan, counts, 2048)
+    assert len(plan) > 100 and peak < 4e6
