@@ -71,9 +71,8 @@ entry("stream_state_processor", _stream(streaming.per_document_counter), "select
 
 
 def _rate_limited(spark, path: str, **options):
-    """File source, one file a batch, into the memory sink."""
-    stream = streaming.source(spark, path, 1, **options).select("event_id", "event_type")
-    return streaming.to_memory(stream, f"rows_{uuid.uuid4().hex}")
+    """File source, one file a batch, into the file sink: as many rows as the table has, so none of them on the driver."""
+    return streaming.drained(streaming.source(spark, path, 1, **options).select("event_id", "event_type"), None, "rows")
 
 
 def _complete_mode(spark, path: str, **options):

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from termlattice import streaming
 from termlattice.operators import corpus, correlation, cube, matching, measures, sampling, select
 from termlattice.plans import workloads
+from termlattice.queries import streams
 from termlattice.sources import load, read_docs, threads, turns
 
 SF = "/root/testdata/sf0.01"
@@ -114,6 +115,13 @@ def test_late_rows_and_repeats(spark, tmp_path):
     shutil.rmtree(src)
 
 
+def test_rate_limited_rows_stay_off_the_driver(spark):
+    """The result is as long as the table, so it lies in files."""
+    found = streams.QUERIES["stream_rate_limited"](spark, SF)
+    assert found.inputFiles()
+    assert sorted(map(tuple, found.collect())) == sorted(map(tuple, load(spark, SF, "events").select("event_id", "event_type").collect()))
+
+
 def test_memory_sink_and_modes(spark, tmp_path):
     load(spark, SF, "events").repartition(3).write.parquet(str(tmp_path / "e"))
     counts = streaming.events(spark, str(tmp_path / "e"), None).groupBy("event_type").count()
