@@ -6,6 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from termlattice.operators import apriori, corpus, correlation, cube, lattice, matching, sampling, select
+from termlattice.queries import core, functions
 
 TOY = [(1, "a b a c"), (2, "a b b"), (3, "c d"), (4, "a c d a")]
 RHO = {"ab": 0.090909, "ac": 0.174078, "ad": -0.301511, "bc": -0.870388, "bd": -0.904534, "cd": 0.577350}
@@ -210,3 +211,15 @@ def test_sampling(spark, toy):
     assert 2 <= used <= 10 and cells.count() > 0
     both = sampling.combine(sampling.run(sampling.sample(ranked, 4, 4), toy["tf"], 4, 2), "all", 4)
     assert both.columns == ["combo", "level", "score", "n_samples"]
+
+
+def test_closed_forms_are_of_the_given_tables(spark, tmp_path):
+    d = str(tmp_path)
+    spark.createDataFrame([(1, "x"), (1, "y"), (1, "y"), (2, "x"), (3, None)], "user_id long, event_type string").write.parquet(f"{d}/events.parquet")
+    spark.createDataFrame([(1, 7), (2, 7), (3, 8)], "o_orderkey long, o_custkey long").write.parquet(f"{d}/orders.parquet")
+    spark.createDataFrame([(20,), (34,)], "s_suppkey long").write.parquet(f"{d}/supplier.parquet")
+    found = lambda q: sorted(map(tuple, q(spark, d).collect()))
+    assert found(core.QUERIES["lattice_cells"]) == [("x", 1), ("x, y", 2), ("y", 1)]
+    assert found(core.QUERIES["lattice_sizes"]) == [(0, 1, 0, 0), (0, 2, 0, 0), (0, 3, 0, 0), (1, 1, 1, 1), (1, 2, 0, 1), (1, 3, 0, 1), (2, 1, 2, 3), (2, 2, 1, 3), (2, 3, 0, 3)]
+    assert found(core.QUERIES["inclusion_probability"]) == [(1, t, 1.0) for t in range(1, 11)] + [(2, t, round(1 - 0.5**t, 6)) for t in range(1, 11)]
+    assert found(functions.QUERIES["fn_f15_combinatorics"]) == [(20, 6, "bc", 6, 15, 15), (34, 5, "ac", 5, 10, 10)]
