@@ -2,12 +2,15 @@ import hashlib
 import math
 import re
 
+import duckdb
+import pyarrow as pa
 from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 from tests.llm.helpers import AWKWARD, documents, frame
 
 from termlattice.llm import pii
+from termlattice.llm.queries import ORACLES
 
 #: The plain forms of the patterns.
 PLAIN = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
@@ -114,3 +117,19 @@ def test_whole_texts_and_identifiers_that_stand_once(spark):
     assert math.log(n / ((1 + pii.SMOOTH) * k_all)) >= pii.GENERALISE * math.log(n / k_all)
     clean = {r["doc_id"]: r["text"] for r in pii.sanitise(df, "text").collect()}
     assert "Zorblax" not in clean[0] and "Yendrik" not in clean[1] and clean[10] == texts[10]
+
+
+def test_whole_texts_equal_the_sql(spark):
+    """Rows of op2_personal_data_whole, held against its own SQL: names far off, identifiers that stand once or share a text, awkward texts."""
+    filler = " ".join(f"plain{i}" for i in range(60))
+    rows = [*(r for r in CASES if len(r[1] or "") < 200), (50, f"Zorblax {filler} zed@x.org {filler} Zorblaxé +49 30 1234567 Zorblax"), (51, f"Yendrik {filler} ZED@x.org 10.0.0.1"), (51, None)]
+    rows += [(60 + i, f"common {filler}") for i in range(300)]
+    con = duckdb.connect()
+    con.register("documents", pa.table({"doc_id": pa.array([r[0] for r in rows], pa.int64()), "text": pa.array([r[1] for r in rows], pa.string())}))
+    cursor = con.execute(ORACLES["op2_personal_data_whole"])
+    names = [c[0] for c in cursor.description]
+    wanted = [dict(zip(names, r)) for r in cursor.fetchall()]
+    found = [r.asDict() for r in pii.report(frame(spark, rows), "text").collect()]
+    key = lambda r: [str(r[c]) for c in sorted(names)]
+    assert sorted(map(key, found)) == sorted(map(key, wanted))
+    assert any("term:0:7" in r["spans"] for r in found if r["doc_id"] == 50) and any("term:0:7" in r["spans"] for r in found if r["doc_id"] == 51)
