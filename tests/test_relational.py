@@ -1,9 +1,10 @@
 """Relational queries on small tables made for them."""
 
 import duckdb
+import pytest
 from tests.test_registry import rows
 
-from termlattice.queries import relational
+from termlattice.queries import core, relational
 
 
 def test_lateral_join_keeps_its_order(spark, tmp_path):
@@ -23,3 +24,18 @@ def test_lateral_join_keeps_its_order(spark, tmp_path):
     plan = df._jdf.queryExecution().optimizedPlan().toString()
     window = next(line for line in plan.splitlines() if "row_number()" in line)
     assert "o_totalprice" in window and "DESC" in window
+
+
+@pytest.mark.parametrize("name", ["sample_correlation", "sample_correlation_apriori"])
+def test_samples_keep_keywords_beyond_the_sixty_of_the_sql(spark, tmp_path, name):
+    """Pairs of a sample's keywords stay, however low these rank among the terms of all best documents; the SQL ends at 60."""
+    texts = [" ".join(["thintion"] + [f"own{chr(97 + i // 26)}{chr(97 + i % 26)}{c}" for c in "xy"] * 10) for i in range(50)] + ["plain words"] * 50
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    con = duckdb.connect()
+    con.execute(f"create view documents as select * from '{tmp_path}/documents.parquet/*.parquet'")
+    found = core.QUERIES[name](spark, str(tmp_path))
+    got = rows(found.columns, [tuple(r) for r in found.collect()])
+    whole, cut = con.execute(core.ORACLES[name].replace("limit 60", "limit 1000")), con.cursor().execute(core.ORACLES[name])
+    columns = [c[0] for c in whole.description]
+    assert got == rows(columns, whole.fetchall())
+    assert set(rows(columns, cut.fetchall())) < set(got)
